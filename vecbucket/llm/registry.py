@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from vecbucket.llm import bpe, chat_format, pii, quality_rules
+from vecbucket.llm import bpe, chat_format, packing, pii, quality_rules
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
@@ -15,6 +15,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op2_bpe_round_trip": bpe.query,
         "op3_quality_rules": quality_rules.query,
         "op5_chat_prefix_target": chat_format.query,
+        "op10_order_preserving_packing": packing.query,
     }
 
 
