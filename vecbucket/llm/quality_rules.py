@@ -13,7 +13,7 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from vecbucket.llm.common import GAP_CHARS, WORD, let, table, words_of
+from vecbucket.llm.common import GAP, let, table
 
 WINDOW = 5
 
@@ -38,22 +38,30 @@ BOILERPLATE = r"(?i)^[\x20\x09]*(?:click here|read more|sign in|log in|sign up|s
 SYMBOLS = "#*$%&|<>"
 
 
-def _word_chars(text: Column) -> Column:
-    return F.length(F.translate(text, GAP_CHARS, ""))
+def _split_words(line: Column) -> Column:
+    return F.array_remove(F.split(line, GAP), "")
 
 
-def line_verdict(line: Column, rules: LineRules) -> Column:
-    """The name of the first rule a line breaks, null if it passes."""
-    n_words = F.regexp_count(line, F.lit(WORD))
-    chars = _word_chars(line)
-    letters = F.regexp_count(line, F.lit(r"\p{L}"))
-    symbols = chars - F.length(F.translate(line, GAP_CHARS + SYMBOLS, ""))
+def _joined_chars(words: Column) -> Column:
+    return F.length(F.array_join(words, ""))
+
+
+def _symbols(text: Column) -> Column:
+    return F.when(text.rlike(f"[{SYMBOLS}]"), F.length(text) - F.length(F.translate(text, SYMBOLS, ""))).otherwise(0)
+
+
+def line_verdict(line: Column, words: Column, rules: LineRules) -> Column:
+    """The name of the first rule a line breaks, null if it passes. Costly counts stand behind cheap tests."""
+    n_words = F.size(words)
+    letters = F.length(F.regexp_replace(line, r"[^\p{L}]+", ""))
+    capitals = F.length(F.regexp_replace(line, r"[^\p{Lu}]+", ""))
+    separators = F.regexp_count(line, F.lit(NAVIGATION_MARKS))
     return (
         F.when(n_words == 0, None)
         .when(line.rlike(BOILERPLATE), F.lit("boilerplate"))
-        .when((F.regexp_count(line, F.lit(NAVIGATION_MARKS)) * 100 > n_words * rules.max_separator_percent) & (n_words >= 4), F.lit("navigation"))
-        .when((symbols * 100 > chars * rules.max_symbol_percent) & (n_words >= 4), F.lit("symbols"))
-        .when((letters >= 20) & (F.regexp_count(line, F.lit(r"\p{Lu}")) * 100 > letters * rules.max_shout_percent), F.lit("shouting"))
+        .when((n_words >= 4) & line.rlike("[|»›>•·:]") & (separators * 100 > n_words * rules.max_separator_percent), F.lit("navigation"))
+        .when((n_words >= 4) & line.rlike(f"[{SYMBOLS}]") & (_symbols(line) * 100 > _joined_chars(words) * rules.max_symbol_percent), F.lit("symbols"))
+        .when(line.rlike(r"\p{Lu}\P{Ll}*\p{Lu}") & (letters >= 20) & (capitals * 100 > letters * rules.max_shout_percent), F.lit("shouting"))
         .when((n_words >= rules.unpunctuated_words) & ~line.rlike(SENTENCE_MARKS), F.lit("punctuation"))
     )
 
@@ -93,26 +101,30 @@ def judge(df: DataFrame, text: str = "text", rules: LineRules = LineRules()) ->
     """Add counts, `base_failed`, the kept lines' text `clean_text`, the loss and the verdict `kept`."""
     body = F.coalesce(F.col(text), F.lit(""))
     own = ["word_chars", "n_symbols", "n_words", "n_dup_lines", "n_repeat_words", "base_failed", "clean_text", "lost_chars", "n_bad_lines", "kept"]
-    lines = F.filter(F.split(body, "\n"), lambda x: x.rlike(WORD))
-    judged = F.transform(F.split(body, "\n"), lambda x: F.struct(x.alias("line"), line_verdict(x, rules).alias("broken")))
+
+    def judged(line: Column) -> Column:
+        return let(_split_words(line), lambda w: F.struct(line.alias("line"), w.alias("words"), line_verdict(line, w, rules).alias("broken")))
+
+    worded = F.transform(F.filter("_lines", lambda x: F.size(x["words"]) > 0), lambda x: x["line"])
     return (
         df.drop(*[c for c in own if c != text])
-        .withColumns({"_words": words_of(body), "_lines": lines, "_judged": judged})
+        .withColumn("_lines", F.transform(F.split(body, "\n"), judged))
+        .withColumns({"_words": F.flatten(F.transform("_lines", lambda x: x["words"])), "_worded": worded, "_bad": F.filter("_lines", lambda x: x["broken"].isNotNull())})
         .withColumns(
             {
                 "n_words": F.size("_words").cast("long"),
-                "word_chars": _word_chars(body).cast("long"),
-                "n_symbols": (F.length(body) - F.length(F.translate(body, SYMBOLS, ""))).cast("long"),
-                "n_dup_lines": (F.size("_lines") - F.size(F.array_distinct("_lines"))).cast("long"),
+                "word_chars": _joined_chars(F.col("_words")).cast("long"),
+                "n_symbols": _symbols(body).cast("long"),
+                "n_dup_lines": (F.size("_worded") - F.size(F.array_distinct("_worded"))).cast("long"),
                 "n_repeat_words": repeat_words(F.col("_words")).cast("long"),
-                "clean_text": F.array_join(F.transform(F.filter("_judged", lambda x: x["broken"].isNull()), lambda x: x["line"]), "\n"),
-                "n_bad_lines": F.size(F.filter("_judged", lambda x: x["broken"].isNotNull())).cast("long"),
+                "clean_text": F.when(F.size("_bad") == 0, F.col(text)).otherwise(F.array_join(F.transform(F.filter("_lines", lambda x: x["broken"].isNull()), lambda x: x["line"]), "\n")),
+                "n_bad_lines": F.size("_bad").cast("long"),
+                "lost_chars": F.aggregate("_bad", F.lit(0).cast("long"), lambda a, x: a + _joined_chars(x["words"])),
             }
         )
-        .withColumn("lost_chars", (F.col("word_chars") - _word_chars(F.col("clean_text"))).cast("long"))
         .withColumn("base_failed", (F.col("n_words") < rules.min_words) | (F.col("n_repeat_words") * 100 > F.col("n_words") * rules.max_repeat_percent))
         .withColumn("kept", ~F.col("base_failed") & (F.col("lost_chars") * 100 <= F.col("word_chars") * rules.max_lost_percent))
-        .drop("_words", "_lines", "_judged")
+        .drop("_words", "_lines", "_worded", "_bad")
     )
 
 
