@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from vecbucket.llm import bpe, chat_format, packing, pii, quality_rules
+from vecbucket.llm import bpe, chat_format, packing, pii, quality_rules, substring_index
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
@@ -14,10 +14,11 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op1_pii_pseudonyms": pii.query,
         "op2_bpe_round_trip": bpe.query,
         "op3_quality_rules": quality_rules.query,
+        "op4_fingerprint_index": substring_index.query,
         "op5_chat_prefix_target": chat_format.query,
         "op10_order_preserving_packing": packing.query,
     }
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op3_quality_rules": quality_rules.ORACLE, "op5_chat_prefix_target": chat_format.ORACLE}
+    return {"op3_quality_rules": quality_rules.ORACLE, "op4_fingerprint_index": substring_index.ORACLE, "op5_chat_prefix_target": chat_format.ORACLE}
