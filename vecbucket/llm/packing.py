@@ -233,5 +233,10 @@ def pack(df: DataFrame, doc_id: str = "doc_id", text: str = "text", tokenizer_fi
     return df.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).cast("string").alias("text")).mapInArrow(run, SCHEMA)
 
 
+def digests(pieces: DataFrame) -> DataFrame:
+    """The pieces with their ids as a checksum."""
+    return pieces.select("doc_id", "start", "length", F.crc32("ids").alias("ids_crc32"), "doc_tokens", "sequence_id", "offset")
+
+
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return pack(table(spark, sf_dir, "documents")).select("doc_id", "start", "length", F.crc32("ids").alias("ids_crc32"), "doc_tokens", "sequence_id", "offset")
+    return digests(pack(table(spark, sf_dir, "documents")))
