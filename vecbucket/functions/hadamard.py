@@ -70,15 +70,15 @@ def hadamard_rows(batch: np.ndarray, rows: np.ndarray) -> np.ndarray:
 def hadamard_column(vec: Column, d: int) -> Column:
     """The transform as a Catalyst expression: log2(d) rounds of a higher-order function; for small d and for checking."""
     _check(d)
-    out, half = vec, 1
-    while half < d:
 
-        def step(v: Column, h: int = half) -> Column:
-            return F.transform(
-                F.sequence(F.lit(0), F.lit(d - 1)),
-                lambda i: F.when(i.bitwiseAND(h) == 0, F.get(v, i) + F.get(v, i + h)).otherwise(F.get(v, i - h) - F.get(v, i)),
-            )
+    def round_of(half: int):
+        return lambda v: F.transform(
+            F.sequence(F.lit(0), F.lit(d - 1)),
+            lambda i: F.when(i.bitwiseAND(half) == 0, F.get(v, i) + F.get(v, i + half)).otherwise(F.get(v, i - half) - F.get(v, i)),
+        )
 
-        out = F.transform(F.array(out), step)[0]
+    out, half = vec, 1
+    while half < d:
+        out = F.transform(F.array(out), round_of(half))[0]
         half *= 2
     return out
