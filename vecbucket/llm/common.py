@@ -56,3 +56,13 @@ def words_of(text: Column) -> Column:
 def let(value: Column, body) -> Column:
     """Bind a value once inside an expression: body(value) without computing value at each mention."""
     return F.transform(F.array(value), body)[0]
+
+
+def split_join(left: DataFrame, right: DataFrame, keys: list[str], how: str = "inner") -> DataFrame:
+    """A join on keys of which a few may hold a third of all rows on the left, with a right side summed up by the same keys.
+
+    The keys' hash joins too. So the right side is exchanged anew, both inputs of the join are plain exchanges, and adaptive
+    execution can split a large partition of the left one, which it can't where the join reads an aggregate's own partitioning.
+    """
+    hashed = F.xxhash64(*keys)
+    return left.withColumn("_jk", hashed).join(right.withColumn("_jk", hashed), ["_jk", *keys], how).drop("_jk")

@@ -30,7 +30,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from vecbucket.llm.common import drop_paths, fresh_path, materialise, table
+from vecbucket.llm.common import drop_paths, fresh_path, materialise, split_join, table
 
 
 @dataclass(frozen=True)
@@ -291,16 +291,16 @@ def remove_repeats(docs: DataFrame, index: FingerprintIndex | None = None, doc_i
         for i in range(params.batches):
             index.append(docs.select(doc_id, text).where(F.pmod(F.hash(doc_id), F.lit(params.batches)) == i), doc_id, text)
     prints = index.entries().groupBy("fp").agg(F.sum("n").alias("total"), F.count("*").alias("kinds")).where("total > 1")
-    places = materialise(_block_rows(keyed, text, params, True).join(prints.select("fp", "kinds"), "fp"), "places")
+    places = materialise(split_join(_block_rows(keyed, text, params, True), prints.select("fp", "kinds"), ["fp"]), "places")
     pure = places.where("kinds = 1").select("d", "k", "a", "b")
     mixed = places.where("kinds > 1").select("fp", "block", "d", "k", "a", "b")
     groups = mixed.groupBy("fp", "block").agg(F.count("*").alias("n"), F.min(F.struct("d", "k", "a", "b")).alias("one"))
-    several = mixed.join(groups.where("n > 1").select("fp", "block"), ["fp", "block"]).select("d", "k", "a", "b")
+    several = split_join(mixed, groups.where("n > 1").select("fp", "block"), ["fp", "block"]).select("d", "k", "a", "b")
     whole = pure.unionAll(several).groupBy("d", "k").agg(F.collect_list(F.struct("a", "b")).alias("whole"))
     asked = groups.select("one.d", "one.k", F.struct("one.a", "one.b", "fp", (F.col("n") == 1).alias("single")).alias("r")).groupBy("d", "k").agg(F.collect_list("r").alias("asked"))
     windows = _window_rows(keyed.join(asked, ["d", "k"], "left"), columns, text, params)
     twice = windows.groupBy("fp", "wh").agg(F.count("*").alias("n")).where("n > 1").select("fp", "wh")
-    starts = windows.where("single").join(twice, ["fp", "wh"]).groupBy("d", "k").agg(F.collect_list("s").alias("starts"))
+    starts = split_join(windows.where("single"), twice, ["fp", "wh"]).groupBy("d", "k").agg(F.collect_list("s").alias("starts"))
     return _cleaned(keyed.join(whole, ["d", "k"], "left").join(starts, ["d", "k"], "left"), columns, text, params)
 
 
