@@ -6,14 +6,14 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from vecbucket.llm.common import drop_paths, fresh_path
+from vecbucket.llm.common import drop_paths, fresh_path, split_join
 
 
 def _step(edges: DataFrame, large: bool) -> DataFrame:
     """edges: (u, v) with u > v. Large star: higher neighbours move to a node's least one; small star: lower ones do."""
     ends = edges.unionAll(edges.select(F.col("v").alias("u"), F.col("u").alias("v"))) if large else edges
     least = ends.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
-    joined = ends.join(least, "u")
+    joined = split_join(ends, least, ["u"])
     if large:
         out = joined.where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v"))
     else:

@@ -25,7 +25,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from vecbucket.llm.common import materialise, table
+from vecbucket.llm.common import materialise, split_join, table
 from vecbucket.llm.graph import components
 from vecbucket.llm.shingles import bucket_keys, shingle_set, signature
 
@@ -66,7 +66,7 @@ def star_edges(nodes: DataFrame) -> DataFrame:
     """nodes: node, keys. One edge from the least node of each bucket to every other: (center, node)."""
     entries = nodes.select("node", F.explode("keys").alias("key"))
     centers = entries.groupBy("key").agg(F.min("node").alias("center"), F.max("node").alias("top")).where("center < top").select("key", "center")
-    return entries.join(centers, "key").where("node <> center").select("center", "node").distinct()
+    return split_join(entries, centers, ["key"]).where("node <> center").select("center", "node").distinct()
 
 
 def linked_roots(names: np.ndarray, sets: list[np.ndarray], params: NearParams) -> list[tuple[int, int]]:
@@ -139,7 +139,7 @@ def classes(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", params:
     sketched = materialise(sketches(docs, doc_id, text, params), "sketches")
     named = sketched.where("n_shingles > 0 AND doc_id IS NOT NULL")
     equal = named.groupBy("h1", "h2").agg(F.min("doc_id").alias("node"))
-    rows = materialise(named.select("doc_id", "n_shingles", "h1", "h2", "keys").join(equal, ["h1", "h2"]).select("doc_id", "n_shingles", "node", F.when(F.col("doc_id") == F.col("node"), F.col("keys")).alias("keys")), "nodes")
+    rows = materialise(split_join(named.select("doc_id", "n_shingles", "h1", "h2", "keys"), equal, ["h1", "h2"]).select("doc_id", "n_shingles", "node", F.when(F.col("doc_id") == F.col("node"), F.col("keys")).alias("keys")), "nodes")
     nodes = rows.where("doc_id = node").select("node", "keys", "n_shingles")
     families = components(star_edges(nodes)).withColumnRenamed("component", "family")
     families = families.join(nodes.groupBy("node").agg(F.max("n_shingles").alias("n_shingles")), "node")
