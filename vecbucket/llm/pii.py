@@ -80,7 +80,7 @@ def _shift(text: Column, digest: Column, sign: int) -> Column:
         out = c
         for letters, size in _CLASSES:
             at = F.instr(F.lit(letters), c)
-            out = F.when(at > 0, F.substr(F.lit(letters), F.pmod(at - 1 + sign * by, F.lit(size)) + 1, F.lit(1))).otherwise(out)
+            out = F.when((at > 0) & (c != ""), F.substr(F.lit(letters), F.pmod(at - 1 + sign * by, F.lit(size)) + 1, F.lit(1))).otherwise(out)
         return out
 
     return F.array_join(F.transform(F.split(text, ""), one), "")
