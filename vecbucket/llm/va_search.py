@@ -8,8 +8,9 @@ Queries and vectors are cut into blocks of bounded size; each pair of blocks is
 query, and a ranking over the blocks gives the answer.
 
 Defined results: vectors that are null or empty or hold a null or non-finite component, and rows without id, take no part; only vectors of
-one length are compared; rows with the query's id are its own and no candidates; rows that share an id are ranked each for
-itself, ties by id; an empty table gives an empty result; extra columns are not used.
+one length are compared; rows with the query's id are its own and no candidates; candidates that share an id are ranked each for
+itself; equal query rows are answered once, queries that share an id but not the vector each for itself; an empty table gives
+an empty result; extra columns are not used.
 """
 
 from __future__ import annotations
@@ -55,7 +56,7 @@ def approximate(x: np.ndarray, cells: int) -> tuple[np.ndarray, np.ndarray, np.n
 
 
 def best_in_block(ids: np.ndarray, x: np.ndarray, query_ids: np.ndarray, queries: np.ndarray, params: VaParams) -> list[tuple[int, int, int]]:
-    """(query id, vector id, score): the best k of a block for each query, by greater score and then lesser id."""
+    """(place of the query, vector id, score): the best k of a block for each query, by greater score and then lesser id."""
     cell, low, width = approximate(x, params.cells)
     corner = cell.astype(np.float64) * width + low
     q = queries.astype(np.float64)
@@ -81,30 +82,31 @@ def best_in_block(ids: np.ndarray, x: np.ndarray, query_ids: np.ndarray, queries
             seen += len(read)
         read = open_[:seen]
         for j in np.lexsort((ids[read], -scores))[:k]:
-            out.append((int(query_ids[i]), int(ids[read[j]]), int(scores[j])))
+            out.append((i, int(ids[read[j]]), int(scores[j])))
     return out
 
 
 def search(vectors: DataFrame, is_query: Column, vec_id: str = "vec_id", vector: str = "embedding", params: VaParams = VaParams()) -> DataFrame:
     """query_id, rank, vec_id, score: the k greatest inner products of each query row with all other rows."""
     whole = whole_vectors(vectors, vec_id, vector)
-    asked = whole_vectors(vectors.where(is_query), vec_id, vector)
+    asked = whole_vectors(vectors.where(is_query), vec_id, vector).distinct()
     n, m = whole.count(), asked.count()
     parts, blocks = max(1, -(-n // params.vectors_per_block)), max(1, -(-m // params.queries_per_block))
     row = F.monotonically_increasing_id()
     stored = whole.withColumn("part", F.pmod(row, F.lit(parts)).cast("int")).withColumn("block", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))))
-    probes = asked.withColumn("block", F.pmod(row, F.lit(blocks)).cast("int")).withColumn("part", F.explode(F.sequence(F.lit(0), F.lit(parts - 1))))
+    probes = asked.withColumn("block", F.pmod(F.xxhash64("id", "v"), F.lit(blocks)).cast("int")).withColumn("part", F.explode(F.sequence(F.lit(0), F.lit(parts - 1)))).withColumn("probe", F.xxhash64("v"))
 
     def answer(left: pa.Table, right: pa.Table) -> pa.Table:
         found = []
         if left.num_rows and right.num_rows:
             dim = left.column("dim")[0].as_py()
             found = best_in_block(left.column("id").to_numpy(), _matrix(left.column("v"), dim), right.column("id").to_numpy(), _matrix(right.column("v"), dim), params)
-        return pa.table({name: pa.array([f[i] for f in found], pa.int64()) for i, name in enumerate(("query_id", "vec_id", "score"))})
+        at = pa.array([f[0] for f in found], pa.int64())
+        return pa.table({"query_id": right.column("id").take(at), "probe": right.column("probe").take(at), "vec_id": pa.array([f[1] for f in found], pa.int64()), "score": pa.array([f[2] for f in found], pa.int64())})
 
     keys = ("dim", "part", "block")
-    best = stored.groupBy(*keys).cogroup(probes.groupBy(*keys)).applyInArrow(answer, "query_id long, vec_id long, score long")
-    order = Window.partitionBy("query_id").orderBy(F.desc("score"), F.asc("vec_id"))
+    best = stored.groupBy(*keys).cogroup(probes.groupBy(*keys)).applyInArrow(answer, "query_id long, probe long, vec_id long, score long")
+    order = Window.partitionBy("query_id", "probe").orderBy(F.desc("score"), F.asc("vec_id"))
     return best.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= params.k).select("query_id", "rank", "vec_id", "score")
 
 
