@@ -42,21 +42,36 @@ def projector(params: LshParams) -> Callable[[np.ndarray], np.ndarray]:
     if base == "sparse_hadamard":
         across = np.concatenate([rnd.sparse_gaussian_matrix(params.seed, params.width, d, params.density, g) for g in range(params.groups)]).T.copy()
         return lambda x: precondition(pad(x, d), params.seed) @ across
-    chosen = rnd.coordinate_groups(params.seed, params.groups, params.width, d, params.turns, params.reuse).reshape(-1)
+    _, place = sampled(params)
+    coordinates = double_coordinates(params)
+    return lambda x: coordinates(x)[:, place]
+
+
+@lru_cache(maxsize=16)
+def sampled(params: LshParams) -> tuple[np.ndarray, np.ndarray]:
+    """The coordinates that any code of the double transform uses, and each code's place among them."""
+    chosen = rnd.coordinate_groups(params.seed, params.groups, params.width, params.padded, params.turns, params.reuse).reshape(-1)
+    return np.unique(chosen, return_inverse=True)
+
+
+@lru_cache(maxsize=16)
+def double_coordinates(params: LshParams) -> Callable[[np.ndarray], np.ndarray]:
+    """The used coordinates of the double transform, before rounding."""
+    d, (used, _) = params.padded, sampled(params)
     steps = []
     for t in range(params.turns):
         order = rnd.random_permutation(params.seed, d, t) if params.permute else np.arange(d)
-        steps.append((order, rnd.gaussian_diagonal(params.seed, d, t), chosen[chosen // d == t] - t * d, np.flatnonzero(chosen // d == t)))
+        steps.append((order, rnd.gaussian_diagonal(params.seed, d, t), used[used // d == t] - t * d, np.flatnonzero(used // d == t)))
 
-    def double(x: np.ndarray) -> np.ndarray:
+    def values(x: np.ndarray) -> np.ndarray:
         x = pad(x, d)
-        out = np.empty((len(x), len(chosen)))
+        out = np.empty((len(x), len(used)))
         for t, (order, diagonal, wanted, at) in enumerate(steps):
             mid = precondition(x, params.seed, t)[:, order] * diagonal
             out[:, at] = hadamard_rows(mid, wanted) if len(wanted) * 16 <= d else hadamard(mid)[:, wanted]
         return out
 
-    return double
+    return values
 
 
 @lru_cache(maxsize=16)
@@ -76,12 +91,23 @@ def projections(batch: np.ndarray, params: LshParams) -> np.ndarray:
     return projector(params)(np.asarray(batch, np.float64) / params.radius)
 
 
-def codes(batch: np.ndarray, params: LshParams) -> np.ndarray:
-    """Integer codes; a sign is 1 for a value of zero or more, else 0."""
-    values = projections(batch, params)
+def _rounded(values: np.ndarray, at: np.ndarray, params: LshParams) -> np.ndarray:
     if params.is_sign:
         return (values >= 0).astype(np.int32)
-    return np.floor((values + code_offsets(params)) / params.w).astype(np.int32)
+    values += at
+    values /= params.w
+    return np.floor(values, out=values).astype(np.int32)
+
+
+def codes(batch: np.ndarray, params: LshParams) -> np.ndarray:
+    """Integer codes; a sign is 1 for a value of zero or more, else 0. Outputs of the double transform are rounded once each,
+    then sampled as integers."""
+    x = np.asarray(batch, np.float64) / params.radius
+    if _base(params) != "double_hadamard":
+        return _rounded(projector(params)(x), code_offsets(params), params)
+    used, place = sampled(params)
+    at = np.zeros(len(used)) if params.is_sign else rnd.offsets(params.seed, params.padded * params.turns, params.w)[used]
+    return np.take(_rounded(double_coordinates(params)(x), at, params), place, axis=1)
 
 
 def shake(batch: np.ndarray, ids: np.ndarray, sigma: float, seed: int) -> np.ndarray:

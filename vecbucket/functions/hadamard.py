@@ -8,6 +8,8 @@ import numpy as np
 from pyspark.sql import Column
 from pyspark.sql import functions as F
 
+BLOCK = 1 << 16
+
 
 def hadamard_entry(i: int, j: int) -> int:
     return -1 if (i & j).bit_count() & 1 else 1
@@ -38,8 +40,14 @@ def hadamard(batch: np.ndarray, normalised: bool = False) -> np.ndarray:
     _check(d)
     a = 1 << (d.bit_length() - 1) // 2
     b = d // a
-    out = (hadamard_matrix(a) @ batch.reshape(n, a, b) @ hadamard_matrix(b)).reshape(n, d)
-    return out / np.sqrt(d) if normalised else out
+    left, right = hadamard_matrix(a), hadamard_matrix(b)
+    out, step = np.empty((n, d)), max(8, BLOCK // d)
+    for i in range(0, n, step):  # a block of rows stays in the processor's cache between the two products
+        part = batch[i : i + step]
+        out[i : i + step] = (left @ (part.reshape(-1, b) @ right).reshape(len(part), a, b)).reshape(len(part), d)
+    if normalised:
+        out /= np.sqrt(d)
+    return out
 
 
 def hadamard_butterfly(batch: np.ndarray) -> np.ndarray:

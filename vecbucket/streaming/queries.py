@@ -90,9 +90,11 @@ def _(spark, sf_dir):
 
 @add("stream_late_rows")
 def _(spark, sf_dir):
-    """Rows older than the watermark are dropped: a second batch brings the first days again, after the last days were seen."""
+    """Rows older than the watermark are dropped: a batch brings the first days after the last days were seen. The watermark for
+    late rows is the one that the batch before started with, hence two batches of last days first."""
     path, events = scratch(spark, "late"), spark.read.parquet(f"{sf_dir}/events.parquet")
-    for part, days in (("a", "ts >= timestamp_ntz'2024-01-20'"), ("b", "ts < timestamp_ntz'2024-01-05'"), ("c", "ts >= timestamp_ntz'2024-01-29'")):
+    last = "ts >= timestamp_ntz'2024-01-29'"
+    for days in ("ts >= timestamp_ntz'2024-01-20'", last, "ts < timestamp_ntz'2024-01-05'", last):
         events.where(days).coalesce(1).write.mode("append").parquet(f"{path}/in")
     late = timed(spark.readStream.schema(EVENTS).option("maxFilesPerTrigger", 1).parquet(f"{path}/in"), "1 day")
     out = late.groupBy(F.window("ts", "1 day")).agg(F.count("*").alias("n"))
