@@ -49,7 +49,8 @@ def ngram_counts(docs: DataFrame, size: int, dim: int, id_col: str = "doc_id", t
 
     def run(batches):
         cell: dict[str, int] = {}
-        for batch in batches:
+        step = max(1, (8 << 20) // (8 * dim))
+        for batch in (b.slice(i, step) for b in batches for i in range(0, b.num_rows, step)):
             rows = np.zeros((batch.num_rows, dim), np.float64)
             for row, value in zip(rows, batch.column(1)):
                 body = (value.as_py() or "").lower()
