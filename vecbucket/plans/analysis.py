@@ -5,14 +5,14 @@ from __future__ import annotations
 import math
 
 import numpy as np
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from vecbucket.functions import theory
 from vecbucket.functions.hadamard import hadamard_column, hadamard_entry, hadamard_matrix
 from vecbucket.functions.randomness import random_signs, sparse_gaussian_matrix
 from vecbucket.operators import metrics, search
-from vecbucket.operators.encode import precondition
+from vecbucket.operators.encode import encode, precondition
 from vecbucket.params import LshParams
 from vecbucket.plans import duck, tuning
 from vecbucket.plans.methods import COMPARED, compared, exploded, parts, vectors
@@ -275,31 +275,59 @@ def _choice(spark: SparkSession, sf_dir: str) -> DataFrame:
 add("grid_search_choice", _choice)
 
 
-def report(spark: SparkSession, sf_dir: str, timed: bool = False) -> DataFrame:
-    """Workloads x radii x families at their best schemes: recall, candidates, tables and operation counts."""
-    out = None
-    for workload in ("image", "user_series"):
+TARGETS = (10, 25, 50, 100)
+
+
+def report(spark: SparkSession, sf_dir: str, families=tuple(COMPARED), names=("image", "user_series"), n_queries: int = 40, n_points: int = 500) -> DataFrame:
+    """The comparison: workloads x radii x families, each at the cheapest scheme of the grid that reaches the target recall.
+
+    Parameters are tuned, and measured, on samples of rows drawn by hash. All cells of all grids are one plan; only the radii,
+    four numbers a workload, come to the driver first. Where no scheme of the grid reaches the recall, the best one is shown.
+    """
+    grids = None
+    for workload in names:
         q, p = parts(spark, sf_dir, workload)
-        q, p = sample_rows(q.select(F.col("qid").alias("id"), F.col("qvec").alias("vec")), 200).select(F.col("id").alias("qid"), F.col("vec").alias("qvec")), sample_rows(p, 4000)
-        q, p = q.persist(), p.persist()
-        radii = {r["target"]: r["radius"] for r in tuning.calibrate_radius(q, p, (10, 50)).collect()}
-        families = {n: compared(workload, n, scheme="pairing") for n in COMPARED}
-        got = tuning.compare(q, p, workload, WORKLOADS[workload][1], radii, families, (4, 6, 8), (6, 10, 16), timed=timed)
-        out = got if out is None else out.unionAll(got)
-    return out
+        q = sample_rows(q.select(F.col("qid").alias("id"), F.col("qvec").alias("vec")), n_queries).select(F.col("id").alias("qid"), F.col("vec").alias("qvec")).persist()
+        p = sample_rows(p, n_points).persist()
+        for row in tuning.calibrate_radius(q, p, TARGETS).collect():
+            for name in families:
+                base = compared(workload, name, scheme="pairing").with_(radius=row["radius"])
+                grid = tuning.evaluate_grid(q, p, base, row["radius"], (4, 6, 8, 12), (6, 10, 16, 22))
+                grid = grid.select(F.lit(workload).alias("workload"), F.lit(name).alias("family"), F.lit(row["target"]).alias("target"), F.lit(row["radius"]).alias("radius"), "*")
+                grids = grid if grids is None else grids.unionAll(grid)
+    cost = F.col("hash_ops") + F.col("filter_ops")
+    order = Window.partitionBy("workload", "family", "target").orderBy(F.when(F.col("recall") >= 0.9, 0).otherwise(1), F.when(F.col("recall") >= 0.9, cost).otherwise(-F.col("recall")), "k", "m")
+    best = grids.withColumn("place", F.row_number().over(order)).where("place = 1").drop("place")
+    return best.withColumn("tables", F.col("m") * (F.col("m") - 1)).withColumn("ops", cost)
 
 
 add("run_comparison", report)
-add("report_improvement", lambda spark, sf_dir: metrics.improvement(report(spark, sf_dir).withColumn("ops", F.col("hash_ops") + F.col("filter_ops")), "dense", "ops"))
-add("recall_gap", lambda spark, sf_dir: metrics.recall_gap(report(spark, sf_dir)))
+add("report_improvement", lambda spark, sf_dir: metrics.improvement(report(spark, sf_dir, names=("user_series",)), "dense", "ops").select("workload", "family", "target", "ops", "improvement_percent"))
+add("recall_gap", lambda spark, sf_dir: metrics.recall_gap(report(spark, sf_dir, names=("user_series",))))
 
 
 def _time_breakdown(spark: SparkSession, sf_dir: str) -> DataFrame:
-    r = report(spark, sf_dir)
-    return r.groupBy("workload", "family").agg(F.avg(F.col("hash_ops") / (F.col("hash_ops") + F.col("filter_ops"))).alias("hash_share"))
+    """Share of the operations that goes into hashing; the rest measures candidates."""
+    return report(spark, sf_dir, names=("user_series",)).groupBy("workload", "family").agg(F.avg(F.col("hash_ops") / F.col("ops")).alias("hash_share"))
 
 
 add("time_breakdown", _time_breakdown)
+add("report_summary", lambda spark, sf_dir: report(spark, sf_dir, names=("user_series",)).cube("workload", "family").agg(F.avg("recall").alias("recall"), F.avg("candidates").alias("candidates"), F.avg("tables").alias("tables")))
+
+
+def _timed(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Wall time of hashing and of whole searches over a whole workload, family by family."""
+    rows = []
+    q, p = parts(spark, sf_dir, "user_series")
+    for name in COMPARED:
+        params = compared("user_series", name, scheme="pairing", k=6, m=16)
+        found = search.broadcast_scan(q, p, params, params.radius)
+        rows.append((name, metrics.seconds(encode(p, params)), metrics.seconds(found)))
+    return spark.createDataFrame(rows, "family string, encode_s double, query_s double")
+
+
+add("timed_search", _timed)
+add("perturbed_sign_codes", lambda spark, sf_dir: encode(vectors(spark, sf_dir, "image"), LshParams(family="sign_double_hadamard", dim=64, k=8, tables=4, perturb=0.01)).select("id", F.array_join("codes", ",").alias("codes")))
 add("explain_choice", lambda spark, sf_dir: tuning.explain_choice(*parts(spark, sf_dir, "image"), compared("image", "double", scheme="pairing")))
 
 
