@@ -39,8 +39,8 @@ class PackParams:
     window: int = 1024
     end_id: int = 0
     sentence_penalty: int = 2
-    grid_penalty: int = 10
-    grid: int = 32
+    grid_penalty: int = 6
+    grid: int = 16
     segment_tokens: int = 1 << 21
 
 
