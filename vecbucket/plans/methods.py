@@ -30,7 +30,7 @@ def vectors(spark: SparkSession, sf_dir: str, workload: str) -> DataFrame:
 
 
 def parts(spark: SparkSession, sf_dir: str, workload: str) -> tuple[DataFrame, DataFrame]:
-    return split(vectors(spark, sf_dir, workload), WORKLOADS[workload][3])
+    return split(spark, sf_dir, workload)
 
 
 def params_for(workload: str, family: str, **changes) -> LshParams:

@@ -242,7 +242,7 @@ def _(spark, sf_dir):
 
 
 # self-joins, linkage, clusters
-_SELF = compared("digits", "double", k=8, tables=4).with_(radius=15.0)
+_SELF = compared("digits", "double", k=16, tables=6).with_(radius=15.0)
 _KEYED = f"WITH {duck.codes_cte('digits', _SELF)}, {duck.keys_cte(_SELF)}"
 _DPAIRS = "pairs AS MATERIALIZED (SELECT DISTINCT a.id AS id_a, b.id AS id_b FROM keys a JOIN keys b ON a.table_no = b.table_no AND a.bucket_key = b.bucket_key AND a.id < b.id), near AS MATERIALIZED (SELECT id_a, id_b, " + duck.DIST + " AS dist FROM pairs JOIN v q ON q.id = id_a JOIN v p ON p.id = id_b)"
 

@@ -44,8 +44,11 @@ def top_frequent(counts: DataFrame, n: int) -> DataFrame:
     return counts.groupBy("id").agg(F.sum("n").alias("total")).orderBy(F.desc("total"), "id").limit(n)
 
 
-def ngram_counts(docs: DataFrame, size: int, dim: int, id_col: str = "doc_id", text: str = "text", top: int = 255) -> DataFrame:
-    """Counts of a lower-cased text's character n-grams, hashed into `dim` cells and clipped to a byte. One narrow pass."""
+def ngram_counts(docs: DataFrame, size: int, dim: int, id_col: str = "doc_id", text: str = "text", top: int = 255, where: str = "true") -> DataFrame:
+    """Counts of a lower-cased text's character n-grams, hashed into `dim` cells and clipped to a byte. One narrow pass.
+
+    `where` is a condition on id. It is applied before the rows cross to Python, which no optimiser can do after.
+    """
 
     def run(batches):
         cell: dict[str, int] = {}
@@ -65,28 +68,29 @@ def ngram_counts(docs: DataFrame, size: int, dim: int, id_col: str = "doc_id", t
             lists = pa.ListArray.from_arrays(pa.array(np.arange(0, rows.size + 1, dim, dtype=np.int32)), pa.array(rows.reshape(-1)))
             yield pa.RecordBatch.from_arrays([batch.column(0), lists], names=["id", "vec"])
 
-    return docs.where(F.col(id_col).isNotNull()).select(F.col(id_col).cast("long"), F.col(text)).mapInArrow(run, "id long, vec array<double>")
+    chosen = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text).alias("text")).where("id IS NOT NULL").where(where)
+    return chosen.mapInArrow(run, "id long, vec array<double>")
 
 
-def image(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return as_vectors(table(spark, sf_dir, "embeddings"), "vec_id", "embedding")
+def image(spark: SparkSession, sf_dir: str, where: str = "true") -> DataFrame:
+    return as_vectors(table(spark, sf_dir, "embeddings"), "vec_id", "embedding").where(where)
 
 
-def user_series(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return series_vectors(user_day_counts(table(spark, sf_dir, "events")), USER_DAYS).select("id", zscore(F.col("vec")).alias("vec"))
+def user_series(spark: SparkSession, sf_dir: str, where: str = "true") -> DataFrame:
+    return series_vectors(user_day_counts(table(spark, sf_dir, "events")).where(where), USER_DAYS).select("id", zscore(F.col("vec")).alias("vec"))
 
 
-def part_series(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return series_vectors(part_month_counts(table(spark, sf_dir, "lineitem")), PART_MONTHS).select("id", zscore(F.col("vec")).alias("vec"))
+def part_series(spark: SparkSession, sf_dir: str, where: str = "true") -> DataFrame:
+    return series_vectors(part_month_counts(table(spark, sf_dir, "lineitem")).where(where), PART_MONTHS).select("id", zscore(F.col("vec")).alias("vec"))
 
 
-def digits(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return ngram_counts(table(spark, sf_dir, "documents"), 3, 784)
+def digits(spark: SparkSession, sf_dir: str, where: str = "true") -> DataFrame:
+    return ngram_counts(table(spark, sf_dir, "documents"), 3, 784, where=where)
 
 
-def proteins(spark: SparkSession, sf_dir: str) -> DataFrame:
+def proteins(spark: SparkSession, sf_dir: str, where: str = "true") -> DataFrame:
     docs, complete = table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels").select("doc_id")
-    return ngram_counts(docs.join(complete, "doc_id", "left_semi"), 4, 5408)
+    return ngram_counts(docs.join(complete, "doc_id", "left_semi"), 4, 5408, where=where)
 
 
 #: name: (vectors, dimensions, radius, condition that makes a row a query)
@@ -99,9 +103,11 @@ WORKLOADS = {
 }
 
 
-def split(vectors: DataFrame, condition: str) -> tuple[DataFrame, DataFrame]:
-    """(queries as qid, qvec; points as id, vec): a deterministic hold-out, so no query is among the points."""
-    return vectors.where(condition).select(F.col("id").alias("qid"), F.col("vec").alias("qvec")), vectors.where(~F.expr(condition))
+def split(spark: SparkSession, sf_dir: str, workload: str) -> tuple[DataFrame, DataFrame]:
+    """(queries as qid, qvec; points as id, vec): a deterministic hold-out by id, so no query is among the points."""
+    make, _, _, condition = WORKLOADS[workload]
+    queries = make(spark, sf_dir, condition)
+    return queries.select(F.col("id").alias("qid"), F.col("vec").alias("qvec")), make(spark, sf_dir, f"NOT ({condition})")
 
 
 def random_share(id_col: Column, percent: int, salt: str = "") -> Column:
