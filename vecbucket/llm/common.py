@@ -34,10 +34,13 @@ def fresh_path(spark: SparkSession, label: str) -> str:
 
 def materialise(df: DataFrame, label: str) -> DataFrame:
     """Cut the lineage: write to shared storage and read back, so that lost executors cost no recomputation."""
-    spark = df.sparkSession
-    path = fresh_path(spark, label)
+    return materialise_at(df, fresh_path(df.sparkSession, label))
+
+
+def materialise_at(df: DataFrame, path: str) -> DataFrame:
+    """The same at a path of the caller's, who can drop it when nothing reads it any more."""
     df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
 def drop_paths(spark: SparkSession, paths: list[str]) -> None:

@@ -286,12 +286,15 @@ def remove_repeats(docs: DataFrame, index: FingerprintIndex | None = None, doc_i
     spark = docs.sparkSession
     columns = [c for c in docs.columns if c not in ("n_words", "n_removed", "kept_words", "d", "k", "whole", "starts", "asked")]
     keyed = _keyed(docs.select(columns), doc_id, text)
-    if index is None:
+    own = index is None
+    if own:
         index = FingerprintIndex(spark, fresh_path(spark, "fingerprints"), params)
         for i in range(params.batches):
             index.append(docs.select(doc_id, text).where(F.pmod(F.hash(doc_id), F.lit(params.batches)) == i), doc_id, text)
     prints = index.entries().groupBy("fp").agg(F.sum("n").alias("total"), F.count("*").alias("kinds")).where("total > 1")
     places = materialise(split_join(_block_rows(keyed, text, params, True), prints.select("fp", "kinds"), ["fp"]), "places")
+    if own:
+        drop_paths(spark, [index.root])
     pure = places.where("kinds = 1").select("d", "k", "a", "b")
     mixed = places.where("kinds > 1").select("fp", "block", "d", "k", "a", "b")
     groups = mixed.groupBy("fp", "block").agg(F.count("*").alias("n"), F.min(F.struct("d", "k", "a", "b")).alias("one"))
