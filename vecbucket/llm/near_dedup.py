@@ -25,7 +25,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from vecbucket.llm.common import materialise, split_join, table
+from vecbucket.llm.common import drop_paths, fresh_path, materialise, materialise_at, split_join, table
 from vecbucket.llm.graph import components
 from vecbucket.llm.shingles import bucket_keys, shingle_set, signature
 
@@ -107,7 +107,8 @@ def linked_roots(names: np.ndarray, sets: list[np.ndarray], params: NearParams)
 
 
 def confirmed_edges(docs: DataFrame, families: DataFrame, doc_id: str, text: str, params: NearParams) -> DataFrame:
-    """Spanning edges (node, root) of the links that hold on full sets. families: node, family, n_shingles."""
+    """Spanning edges (node, root) of the links that hold on full sets, written. families: node, family, n_shingles."""
+    spark, path = docs.sparkSession, fresh_path(docs.sparkSession, "sets")
     sizes = families.groupBy("family").agg(F.count("*").alias("n"), F.sum("n_shingles").alias("m"))
     parts = F.greatest(F.ceil(F.col("n") / params.chunk_docs), F.ceil(F.col("m") / params.chunk_shingles)).cast("int")
     members = families.join(sizes.select("family", parts.alias("parts")), "family").select("node", "family", "parts")
@@ -119,9 +120,8 @@ def confirmed_edges(docs: DataFrame, families: DataFrame, doc_id: str, text: str
             values = [shingle_set(t.as_py(), params.shingle).tobytes() for t in batch.column(0)]
             yield pa.RecordBatch.from_arrays([*batch.columns[1:], pa.array(values, pa.binary())], names=["node", "family", "parts", "part", "values"])
 
-    sets = materialise(
-        texts.join(members, "node").select("text", "node", "family", "parts", "part").mapInArrow(to_sets, "node long, family long, parts int, part int, values binary"),
-        "sets",
+    sets = materialise_at(
+        texts.join(members, "node").select("text", "node", "family", "parts", "part").mapInArrow(to_sets, "node long, family long, parts int, part int, values binary"), path
     )
     other = F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("other")
     paired = sets.select("node", "family", "part", "values", other).select("node", "values", "family", F.least("part", "other").alias("low"), F.greatest("part", "other").alias("high"))
@@ -131,7 +131,9 @@ def confirmed_edges(docs: DataFrame, families: DataFrame, doc_id: str, text: str
         found = linked_roots(names, [np.frombuffer(v.as_py(), np.uint64) for v in group.column("values")], params) if len(names) > 1 else []
         return pa.table({"node": pa.array([a for a, _ in found], pa.int64()), "root": pa.array([b for _, b in found], pa.int64())})
 
-    return paired.groupBy("family", "low", "high").applyInArrow(link, "node long, root long")
+    links = materialise(paired.groupBy("family", "low", "high").applyInArrow(link, "node long, root long"), "links")
+    drop_paths(spark, [path])
+    return links
 
 
 def classes(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", params: NearParams = NearParams()) -> DataFrame:
@@ -143,7 +145,7 @@ def classes(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", params:
     nodes = rows.where("doc_id = node").select("node", "keys", "n_shingles")
     families = components(star_edges(nodes)).withColumnRenamed("component", "family")
     families = families.join(nodes.groupBy("node").agg(F.max("n_shingles").alias("n_shingles")), "node")
-    confirmed = materialise(confirmed_edges(docs, families, doc_id, text, params), "links")
+    confirmed = confirmed_edges(docs, families, doc_id, text, params)
     same = rows.where("doc_id <> node").select(F.col("doc_id").alias("node"), F.col("node").alias("root"))
     repeated = rows.groupBy("doc_id").agg(F.min("node").alias("a"), F.max("node").alias("b")).where("a <> b").select(F.col("b").alias("node"), F.col("a").alias("root"))
     found = components(confirmed.unionAll(repeated))
