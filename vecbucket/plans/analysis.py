@@ -5,7 +5,7 @@ from __future__ import annotations
 import math
 
 import numpy as np
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from vecbucket.functions import theory
@@ -14,9 +14,9 @@ from vecbucket.functions.randomness import random_signs, sparse_gaussian_matrix
 from vecbucket.operators import metrics, search
 from vecbucket.operators.encode import encode, precondition
 from vecbucket.params import LshParams
-from vecbucket.plans import duck, tuning
+from vecbucket.plans import duck, experiments, tuning
 from vecbucket.plans.methods import COMPARED, compared, exploded, parts, vectors
-from vecbucket.sources.workloads import WORKLOADS, sample_rows
+from vecbucket.sources.workloads import WORKLOADS
 
 CATALOG: dict = {}
 
@@ -275,58 +275,55 @@ def _choice(spark: SparkSession, sf_dir: str) -> DataFrame:
 add("grid_search_choice", _choice)
 
 
-TARGETS = (10, 25, 50, 100)
+#: The compared workloads: vectors as given, three kinds of series, n-gram counts of whole texts.
+EXPERIMENTS = ("image", "user_series", "part_series", "digits", "proteins")
 
 
-def report(spark: SparkSession, sf_dir: str, families=tuple(COMPARED), names=("image", "user_series"), n_queries: int = 40, n_points: int = 500) -> DataFrame:
+def report(spark: SparkSession, sf_dir: str, names: tuple[str, ...] = EXPERIMENTS, targets: tuple[int, ...] = experiments.TARGETS) -> DataFrame:
     """The comparison: workloads x radii x families, each at the cheapest scheme of the grid that reaches the target recall.
 
-    Parameters are tuned, and measured, on samples of rows drawn by hash. All cells of all grids are one plan; only the radii,
-    four numbers a workload, come to the driver first. Where no scheme of the grid reaches the recall, the best one is shown.
+    Every query meets every point. Where no scheme of the grid reaches the recall, the best one is shown.
     """
-    grids = None
+    out = None
     for workload in names:
         q, p = parts(spark, sf_dir, workload)
-        q = sample_rows(q.select(F.col("qid").alias("id"), F.col("qvec").alias("vec")), n_queries).select(F.col("id").alias("qid"), F.col("vec").alias("qvec")).persist()
-        p = sample_rows(p, n_points).persist()
-        for row in tuning.calibrate_radius(q, p, TARGETS).collect():
-            for name in families:
-                base = compared(workload, name, scheme="pairing").with_(radius=row["radius"])
-                grid = tuning.evaluate_grid(q, p, base, row["radius"], (4, 6, 8, 12), (6, 10, 16, 22))
-                grid = grid.select(F.lit(workload).alias("workload"), F.lit(name).alias("family"), F.lit(row["target"]).alias("target"), F.lit(row["radius"]).alias("radius"), "*")
-                grids = grid if grids is None else grids.unionAll(grid)
-    cost = F.col("hash_ops") + F.col("filter_ops")
-    order = Window.partitionBy("workload", "family", "target").orderBy(F.when(F.col("recall") >= 0.9, 0).otherwise(1), F.when(F.col("recall") >= 0.9, cost).otherwise(-F.col("recall")), "k", "m")
-    best = grids.withColumn("place", F.row_number().over(order)).where("place = 1").drop("place")
-    return best.withColumn("tables", F.col("m") * (F.col("m") - 1)).withColumn("ops", cost)
+        radii = experiments.calibrate(q, p, WORKLOADS[workload][1], targets)
+        bases = {name: compared(workload, name, scheme="pairing") for name in COMPARED}
+        best = experiments.choose(experiments.grid(q, p, workload, bases, radii))
+        out = best if out is None else out.unionAll(best)
+    return out
 
 
 add("run_comparison", report)
-add("report_improvement", lambda spark, sf_dir: metrics.improvement(report(spark, sf_dir, names=("user_series",)), "dense", "ops").select("workload", "family", "target", "ops", "improvement_percent"))
-add("recall_gap", lambda spark, sf_dir: metrics.recall_gap(report(spark, sf_dir, names=("user_series",))))
+add("report_improvement", lambda spark, sf_dir: metrics.improvement(report(spark, sf_dir), "dense", "ops").select("workload", "family", "target", "ops", "improvement_percent"))
+add("recall_gap", lambda spark, sf_dir: metrics.recall_gap(report(spark, sf_dir)))
 
 
 def _time_breakdown(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Share of the operations that goes into hashing; the rest measures candidates."""
-    return report(spark, sf_dir, names=("user_series",)).groupBy("workload", "family").agg(F.avg(F.col("hash_ops") / F.col("ops")).alias("hash_share"))
+    return report(spark, sf_dir).groupBy("workload", "family").agg(F.avg(F.col("hash_ops") / F.col("ops")).alias("hash_share"))
 
 
 add("time_breakdown", _time_breakdown)
-add("report_summary", lambda spark, sf_dir: report(spark, sf_dir, names=("user_series",)).cube("workload", "family").agg(F.avg("recall").alias("recall"), F.avg("candidates").alias("candidates"), F.avg("tables").alias("tables")))
+add("report_summary", lambda spark, sf_dir: report(spark, sf_dir).cube("workload", "family").agg(F.avg("recall").alias("recall"), F.avg("candidates").alias("candidates"), F.avg("tables").alias("tables"), F.avg("k").alias("k")))
 
 
-def _timed(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Wall time of hashing and of whole searches over a whole workload, family by family."""
+def timed(spark: SparkSession, sf_dir: str, names: tuple[str, ...] = ("user_series", "digits", "proteins")) -> DataFrame:
+    """Wall time of hashing all points, and of whole searches, with each family's own choice at the first radius. Vectors are made beforehand."""
     rows = []
-    q, p = parts(spark, sf_dir, "user_series")
-    for name in COMPARED:
-        params = compared("user_series", name, scheme="pairing", k=6, m=16)
-        found = search.broadcast_scan(q, p, params, params.radius)
-        rows.append((name, metrics.seconds(encode(p, params)), metrics.seconds(found)))
-    return spark.createDataFrame(rows, "family string, encode_s double, query_s double")
-
-
-add("timed_search", _timed)
+    for workload in names:
+        chosen = report(spark, sf_dir, (workload,), (10,)).collect()
+        q, p = (side.persist() for side in parts(spark, sf_dir, workload))
+        q.count(), p.count()
+        for c in sorted(chosen, key=lambda r: r["family"]):
+            params = compared(workload, c["family"], scheme="pairing", k=c["k"], m=c["m"]).with_(radius=c["radius"])
+            found = search.broadcast_scan(q, p, params, params.radius)
+            rows.append((workload, c["family"], params.k, params.m, c["recall"], metrics.seconds(encode(p, params), 3), metrics.seconds(found, 3)))
+        q.unpersist(), p.unpersist()
+    return spark.createDataFrame(rows, "workload string, family string, k int, m int, recall double, encode_s double, query_s double")
+
+
+add("timed_search", timed)
 add("perturbed_sign_codes", lambda spark, sf_dir: encode(vectors(spark, sf_dir, "image"), LshParams(family="sign_double_hadamard", dim=64, k=8, tables=4, perturb=0.01)).select("id", F.array_join("codes", ",").alias("codes")))
 add("explain_choice", lambda spark, sf_dir: tuning.explain_choice(*parts(spark, sf_dir, "image"), compared("image", "double", scheme="pairing")))
 

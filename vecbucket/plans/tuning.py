@@ -1,12 +1,12 @@
-"""Radius calibration, the cost model, grid search and the comparison of families."""
+"""Radius calibration, the cost model and grid search on samples."""
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from vecbucket.functions import theory
-from vecbucket.operators import metrics, search
+from vecbucket.operators import search
 from vecbucket.operators.encode import encode
 from vecbucket.params import LshParams
 from vecbucket.sources.vectors import distance
@@ -64,30 +64,6 @@ def grid_search(queries: DataFrame, points: DataFrame, base: LshParams, radius:
     return grid.where(F.col("recall") >= recall).orderBy(F.col("hash_ops") + F.col("filter_ops"), "k", "m").limit(1)
 
 
-def compare(queries: DataFrame, points: DataFrame, workload: str, dim: int, radii: dict[int, float], families: dict[str, LshParams], ks, ms, recall: float = 0.9, timed: bool = False) -> DataFrame:
-    """The report of the comparison: each family at its own best scheme, for each radius. Rows are few; each is one job."""
-    spark: SparkSession = queries.sparkSession
-    rows = []
-    for target, radius in radii.items():
-        truth = search.brute_force(queries, points, radius, dim).persist()
-        for name, base in families.items():
-            base = base.with_(radius=radius)
-            best = grid_search(queries, points, base, radius, ks, ms, recall).first()
-            if best is None:
-                rows.append((workload, name, target, radius, None, None, None, None, None, None, None, None, None))
-                continue
-            params = base.with_(scheme="pairing", k=best["k"], m=best["m"])
-            found = search.broadcast_scan(queries, points, params, radius)
-            got = metrics.macro_recall(found, truth).first()
-            encode_s = query_s = None
-            if timed:
-                encode_s = metrics.seconds(encode(points, params))
-                query_s = metrics.seconds(found)
-            rows.append((workload, name, target, radius, params.k, params.m, params.n_tables_ordered, got["macro_recall"], best["candidates"], best["hash_ops"], best["filter_ops"], encode_s, query_s))
-        truth.unpersist()
-    return spark.createDataFrame(rows, "workload string, family string, target int, radius double, k int, m int, tables int, recall double, candidates double, hash_ops double, filter_ops double, encode_s double, query_s double")
-
-
 def predicted_selectivity(queries: DataFrame, points: DataFrame, params: LshParams, sample: int = 200) -> float:
     """Share of points that become candidates, by the collision law over a sample of distances; each side is at most `sample` rows."""
     few_q, few_p = queries.select("qvec").limit(sample), points.select("vec").limit(sample)
