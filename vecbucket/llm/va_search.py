@@ -92,7 +92,7 @@ def search(vectors: DataFrame, is_query: Column, vec_id: str = "vec_id", vector:
     asked = whole_vectors(vectors.where(is_query), vec_id, vector).distinct()
     n, m = whole.count(), asked.count()
     parts, blocks = max(1, -(-n // params.vectors_per_block)), max(1, -(-m // params.queries_per_block))
-    row = F.monotonically_increasing_id()
+    row = F.xxhash64(F.monotonically_increasing_id())  # hashed, as the number holds the partition in its high bits
     stored = whole.withColumn("part", F.pmod(row, F.lit(parts)).cast("int")).withColumn("block", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))))
     probes = asked.withColumn("block", F.pmod(F.xxhash64("id", "v"), F.lit(blocks)).cast("int")).withColumn("part", F.explode(F.sequence(F.lit(0), F.lit(parts - 1)))).withColumn("probe", F.xxhash64("v"))
 
