@@ -76,3 +76,18 @@ def test_double_transform_needs_fewest_operations_on_wide_vectors(spark):
         assert dense.recall >= 0.9 and double.recall >= 0.9
         assert double.ops < 0.85 * dense.ops and double.hash_ops < dense.hash_ops
         assert double.tables > dense.tables and double.k > dense.k
+
+
+def test_measures_move_with_the_parameters(spark):
+    """Longer keys lose recall and candidates, more half-keys gain both; recall at least about what theory gives a pair at the radius."""
+    q, p = parts(spark, "/root/testdata/sf0.01", "digits")
+    radii = experiments.calibrate(q, p, 784, (10,))
+    bases = {name: compared("digits", name, scheme="pairing") for name in COMPARED}
+    cells = {(r.family, r.k, r.m): r for r in experiments.grid(q, p, "digits", bases, radii, (8, 16), (6, 12, 24)).collect()}
+    for name in COMPARED:
+        for k in (8, 16):
+            some = [cells[name, k, m] for m in (6, 12, 24)]
+            assert all(a.recall <= b.recall and a.candidates <= b.candidates for a, b in zip(some, some[1:]))
+        for m in (6, 12, 24):
+            assert cells[name, 16, m].recall <= cells[name, 8, m].recall + 0.05 and cells[name, 16, m].candidates < cells[name, 8, m].candidates
+            assert cells[name, 16, m].recall > theory.pairing_recall(1.0, 16, m) - 0.1

@@ -15,7 +15,7 @@ from vecbucket.operators import metrics, search
 from vecbucket.operators.encode import encode, precondition
 from vecbucket.params import LshParams
 from vecbucket.plans import duck, experiments, tuning
-from vecbucket.plans.methods import COMPARED, compared, exploded, parts, vectors
+from vecbucket.plans.methods import COMPARED, compared, exploded, params_for, parts, vectors
 from vecbucket.sources.workloads import WORKLOADS
 
 CATALOG: dict = {}
@@ -228,11 +228,20 @@ def _calibrated(workload: str):
     return run
 
 
-for _w in ("image", "user_series"):
+def _calibrated_by_scan(workload: str):
+    def run(spark, sf_dir):
+        q, p = parts(spark, sf_dir, workload)
+        radii = experiments.calibrate(q, p, WORKLOADS[workload][1])
+        return spark.createDataFrame([(t, round(r, 4)) for t, r in radii.items()], "target int, radius double")
+
+    return run
+
+
+for _w, _r in (("image", _calibrated), ("user_series", _calibrated), ("part_series", _calibrated_by_scan), ("digits", _calibrated_by_scan)):
     _s = duck.SPLITS[_w]
     add(
         f"radius_calibration_{_w}",
-        _calibrated(_w),
+        _r(_w),
         f"""WITH v AS MATERIALIZED ({duck.VECTORS[_w]}), d AS (SELECT {duck.DIST} AS d FROM (SELECT * FROM v WHERE {_s}) q CROSS JOIN (SELECT * FROM v WHERE NOT ({_s})) p),
         c AS (SELECT count(*) FILTER ({_s}) AS nq, count(*) AS n FROM v), o AS (SELECT d, row_number() OVER (ORDER BY d) AS i FROM d)
         SELECT t::INTEGER AS target, round(avg(d), 4) AS radius FROM o, c, (VALUES (10), (25), (50), (100)) AS g(t) WHERE i IN (t * nq, t * nq + 1) GROUP BY t""",
@@ -262,6 +271,71 @@ def _grid_sql() -> str:
 add("grid_table", _grid, _grid_sql())
 
 
+SCANNED = ((8,), (4, 8))
+
+
+def _scanned(name: str):
+    """The grid of the comparison, on the image vectors at one radius."""
+
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        q, p = parts(spark, sf_dir, "image")
+        base = compared("image", name, scheme="pairing")
+        grid = experiments.grid(q, p, "image", {name: base}, {10: base.radius}, *SCANNED)
+        return grid.select("family", "k", "m", "tables", F.round("recall", 6).alias("recall"), F.round("micro_recall", 6).alias("micro_recall"), F.round("candidates", 4).alias("candidates"), "hash_ops", F.round("ops", 2).alias("ops"))
+
+    return run
+
+
+def _scanned_sql(name: str) -> str:
+    base, s, (ks, ms) = compared("image", name, scheme="pairing"), duck.SPLITS["image"], SCANNED
+    top = base.with_(k=max(ks), m=max(ms))
+    ops = ", ".join(f"({m}, {theory.hash_ops(top.with_(m=m))!r}::DOUBLE)" for m in ms)
+    half = top.width
+    return f"""WITH {duck.codes_cte('image', top)}, x AS (SELECT q.id AS qid, {duck.DIST} <= {base.radius!r} AS near, a.codes AS a, b.codes AS b
+      FROM (SELECT * FROM v WHERE {s}) q JOIN codes a ON a.id = q.id CROSS JOIN (SELECT * FROM v WHERE NOT ({s})) p JOIN codes b ON b.id = p.id),
+    g(m, h) AS (VALUES {ops}),
+    y AS (SELECT qid, near, m, h, len(list_filter(range(0, m), lambda e: a[e * {half} + 1:e * {half} + {half}] = b[e * {half} + 1:e * {half} + {half}])) >= 2 AS hit FROM x, g),
+    z AS (SELECT m, h, qid, count(*) FILTER (near) AS t, count(*) FILTER (near AND hit) AS f, count(*) FILTER (hit) AS c FROM y GROUP BY ALL)
+    SELECT '{name}' AS family, {top.k}::INTEGER AS k, m::INTEGER AS m, (m * (m - 1))::INTEGER AS tables, round(avg(CASE WHEN t > 0 THEN f / t END), 6) AS recall, round(sum(f) / sum(t), 6) AS micro_recall,
+      round(avg(c), 4) AS candidates, h AS hash_ops, round(h + avg(c) * 64, 2) AS ops FROM z GROUP BY m, h"""
+
+
+for _n in COMPARED:
+    add(f"grid_scan_{_n}", _scanned(_n), _scanned_sql(_n))
+
+
+def _sweep(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """How recall, candidates and cost move with the width of keys and the number of half-keys, beside the recall that theory gives a pair at the radius."""
+    q, p = parts(spark, sf_dir, "digits")
+    radii = experiments.calibrate(q, p, WORKLOADS["digits"][1], (10,))
+    cells = experiments.grid(q, p, "digits", {name: compared("digits", name, scheme="pairing") for name in COMPARED}, radii)
+    law = spark.createDataFrame([(k, m, theory.pairing_recall(1.0, k, m)) for k in experiments.KS for m in experiments.MS], "k int, m int, expected double")
+    return cells.join(F.broadcast(law), ["k", "m"])
+
+
+add("parameter_sweep", _sweep)
+
+#: Variants of the transforms beside the four compared ones.
+VARIANTS = {
+    "dense": ("dense_gaussian", {}),
+    **{f"sparse_q{round(100 * density):02d}": ("sparse_hadamard", {"density": density}) for density in (1.0, 0.5, 0.25, 0.1, 0.02)},
+    "double": ("double_hadamard", {}),
+    "double_unpermuted": ("double_hadamard", {"permute": False}),
+    "double_four_rotations": ("double_hadamard", {"rotations": 4}),
+}
+
+
+def _variants(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The comparison among variants: densities, no permutation, several rotations. n-gram counts, first radius."""
+    q, p = parts(spark, sf_dir, "digits")
+    radii = experiments.calibrate(q, p, WORKLOADS["digits"][1], (10,))
+    bases = {name: params_for("digits", family, scheme="pairing", **own) for name, (family, own) in VARIANTS.items()}
+    return experiments.choose(experiments.grid(q, p, "digits", bases, radii))
+
+
+add("variant_comparison", _variants)
+
+
 def _choice(spark: SparkSession, sf_dir: str) -> DataFrame:
     q, p = parts(spark, sf_dir, "user_series")
     rows = None
