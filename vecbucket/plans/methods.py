@@ -313,10 +313,20 @@ def _distance_estimates(spark, sf_dir):
     pairs = _pairs_of_codes(params)(spark, sf_dir).select("dist", agree.alias("rate"))
     rates = pairs.groupBy("rate").agg(F.count("*").alias("n"), F.avg("dist").alias("mean_dist"))
     best = F.array_min(F.transform(table, lambda e: F.struct(F.abs(e["p"] - F.col("rate")).alias("gap"), e["u"].alias("u"))))
-    return rates.select(F.round("rate", 6).alias("rate"), "n", F.round("mean_dist", 4).alias("mean_dist"), F.round(best["u"], 4).alias("estimate"))
+    return rates.select(F.round("rate", 6).alias("rate"), "n", F.round("mean_dist", 4).alias("mean_dist"), F.round(best["u"], 6).alias("estimate"))
 
 
-add("distance_estimates", _distance_estimates)
+def _distance_estimates_sql() -> str:
+    s, params = duck.SPLITS["image"], compared("image", "double")
+    law = ", ".join(f"({round(i * 0.02, 2) * params.radius!r}::DOUBLE, {theory.collision_probability(round(i * 0.02, 2))!r}::DOUBLE)" for i in range(1, 300))
+    return f"""WITH {duck.codes_cte('image', params)}, x AS (SELECT {duck.DIST} AS dist, len(list_filter(list_zip(a.codes, b.codes), lambda z: z[1] = z[2])) / {params.n_codes} AS rate
+      FROM (SELECT * FROM v WHERE {s}) q JOIN codes a ON a.id = q.id CROSS JOIN (SELECT * FROM v WHERE NOT ({s})) p JOIN codes b ON b.id = p.id),
+    r AS (SELECT rate, count(*) AS n, avg(dist) AS mean_dist FROM x GROUP BY rate), law(u, p) AS (VALUES {law}),
+    e AS (SELECT rate, n, mean_dist, u, row_number() OVER (PARTITION BY rate ORDER BY abs(p - rate), u) AS place FROM r, law)
+    SELECT round(rate, 6) AS rate, n, round(mean_dist, 4) AS mean_dist, round(u, 6) AS estimate FROM e WHERE place = 1"""
+
+
+add("distance_estimates", _distance_estimates, _distance_estimates_sql())
 
 
 def _angles(name: str, params: LshParams):
