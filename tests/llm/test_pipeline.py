@@ -2,6 +2,7 @@ from conftest import SMALL
 from pyspark.sql import functions as F
 
 import corpus_pipeline
+from vecbucket.llm import near_dedup
 
 
 def test_stages_take_effect_in_order(spark):
@@ -27,3 +28,27 @@ def test_run_equals_the_stages(spark):
         docs = stage(spark, docs, SMALL)
     digest = [F.count("*"), F.sum("ids_crc32"), F.sum("length")]
     assert whole.agg(*digest).first() == docs.agg(*digest).first()
+
+
+def test_one_row_stays_of_repeated_rows_and_copies_without_id(spark):
+    a, b = (" ".join(f"{c}{i}" for i in range(60)) for c in "ab")
+    given = [(5, a), (5, a), (None, a), (None, a + " more"), (5, b), (9, b), (None, b), (None, "c d"), (None, "c d"), (3, ""), (3, ""), (None, None)]
+    df = spark.createDataFrame([(i, t, k) for k, (i, t) in enumerate(given)], "doc_id long, text string, extra int").repartition(3)
+    got = near_dedup.keep_one(df)
+    assert got.columns == df.columns
+    assert sorted(((r.doc_id, r.text) for r in got.collect()), key=repr) == sorted([(5, a), (5, b), (None, "c d"), (3, ""), (3, ""), (None, None)], key=repr)
+
+
+def test_run_keeps_the_text_of_rows_that_come_twice_or_without_id(spark, tmp_path):
+    docs = spark.read.parquet(f"{SMALL}/documents.parquet")
+    spark.read.parquet(f"{SMALL}/labels.parquet").write.parquet(f"{tmp_path}/labels.parquet")
+    docs.write.parquet(f"{tmp_path}/documents.parquet")
+    sizes = {r.doc_id: r.doc_tokens for r in corpus_pipeline.run(spark, str(tmp_path)).collect()}
+    labelled = spark.read.parquet(f"{SMALL}/labels.parquet").select("doc_id")
+    spare = docs.join(labelled, "doc_id", "left_anti").where(F.size(F.split("text", " ")) > 50).select(docs.columns)
+    clean = [r.doc_id for r in spare.collect() if sizes.get(r.doc_id, 0) > 60][:6]
+    twice, bare = docs.where(F.col("doc_id").isin(clean[:3])), docs.where(F.col("doc_id").isin(clean[3:])).withColumn("doc_id", F.lit(None).cast("long"))
+    docs.unionAll(twice).unionAll(bare).write.mode("overwrite").parquet(f"{tmp_path}/again/documents.parquet")
+    spark.read.parquet(f"{SMALL}/labels.parquet").write.parquet(f"{tmp_path}/again/labels.parquet")
+    again = {r.doc_id: r.doc_tokens for r in corpus_pipeline.run(spark, f"{tmp_path}/again").collect()}
+    assert len(clean) == 6 and again == sizes

@@ -10,9 +10,10 @@
 
 With bands of 8 values and 40 bands a pair at similarity 0.85 is missed with probability 3e-6, at 0.9 with 1e-10.
 
-Defined results: null, empty or wordless texts have no shingles and are linked with nothing; a document without doc_id has no class
-and is kept; rows that share a doc_id count as texts of one document; an empty table gives an empty result; extra columns
-are passed through by `keep_one`, replaced where they clash by `classes`.
+Defined results: null, empty or wordless texts have no shingles and are linked with nothing; an empty table gives an empty result.
+`classes` is about documents: one without doc_id has no class, rows that share a doc_id count as texts of one document, and extra
+columns are replaced where they clash. `keep_one` is about rows: rows with or without doc_id, shared or not, are compared by their
+texts, exactly one row of each class stays, and extra columns are passed through.
 """
 
 from __future__ import annotations
@@ -155,9 +156,21 @@ def classes(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", params:
 
 
 def keep_one(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", params: NearParams = NearParams()) -> DataFrame:
-    """The documents that name their class; all others are near copies of one that stays."""
-    gone = classes(docs, doc_id, text, params).where("NOT kept").select(F.col("doc_id").alias(doc_id)).distinct()
-    return docs.join(gone, doc_id, "left_anti")
+    """One row of each class of rows, that of the least doc_id (none comes last); all others are near copies of it.
+
+    Where doc_id names every row, classes of documents are classes of rows. Else each row first gets a number of its own, in
+    a written copy of the table, so that repeated rows and rows without doc_id are compared like all others.
+    """
+    if docs.groupBy(doc_id).agg(F.count("*").alias("_n")).where(F.col(doc_id).isNull() | (F.col("_n") > 1)).isEmpty():
+        gone = classes(docs, doc_id, text, params).where("NOT kept").select(F.col("doc_id").alias(doc_id)).distinct()
+        return docs.join(gone, doc_id, "left_anti")
+    numbered = materialise(docs.withColumn("_row", F.monotonically_increasing_id()), "numbered")
+    placed = classes(numbered, "_row", text, params).select(F.col("doc_id").alias("_row"), F.col("component_id").alias("_class"))
+    order = F.struct(F.col(doc_id).isNull().alias("none"), F.col(doc_id).alias("id"), F.col("_row").alias("row"))
+    ranked = placed.join(numbered.select("_row", order.alias("_order")), "_row").select("_row", "_class", "_order")
+    least = ranked.groupBy("_class").agg(F.min("_order").alias("_least"))
+    gone = split_join(ranked.select("_row", "_class"), least, ["_class"]).where("_row <> _least.row").select("_row")
+    return numbered.join(gone, "_row", "left_anti").select(docs.columns)
 
 
 def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
