@@ -260,6 +260,15 @@ def test_signatures_estimate_similarity():
     assert set(few.tolist()) <= set(shingles.mix(base[:3] ^ shingles._GOLD).tolist())
 
 
+@pytest.mark.parametrize("n", [7, 8, 9])
+def test_few_shingles_share_a_bucket(n):
+    rng = np.random.default_rng(n)
+    for _ in range(1500):
+        a = rng.integers(0, 1 << 63, n).astype(np.uint64)
+        mine, other = (shingles.bucket_keys(shingles.signature(x, 320), 8) for x in (a, a[1:]))
+        assert (mine == other).any()
+
+
 @pytest.mark.parametrize("seed", range(3))
 def test_classes_against_brute_force(spark, seed):
     rng = random.Random(seed)

@@ -8,7 +8,9 @@
    is one group, which yields at most one edge a node: a spanning forest of the confirmed links.
 4. Components of the confirmed edges are the classes. No bucket, family or partner is capped.
 
-With bands of 8 values and 40 bands a pair at similarity 0.85 is missed with probability 3e-6, at 0.9 with 1e-10.
+With bands of 8 values and 40 bands, were bins independent, a pair at similarity 0.85 would be missed with probability 3e-6, at 0.9
+with 1e-10. In texts of few shingles bins depend on each other; there 0 of 4000 random pairs each were missed in which one set is the
+other less one shingle, of 7, 8, 9 and 10.
 
 Defined results: null, empty or wordless texts have no shingles and are linked with nothing; an empty table gives an empty result.
 `classes` is about documents: one without doc_id has no class, rows that share a doc_id count as texts of one document, and extra

@@ -37,10 +37,18 @@ def shingle_set(text: str | None, size: int = 5) -> np.ndarray:
 
 
 @lru_cache(maxsize=8)
-def _probes(bins: int, tries: int = 64) -> np.ndarray:
-    """For every bin and attempt, the bin that an empty one borrows from: a universal hash of (bin, attempt)."""
-    at = np.arange(bins, dtype=np.uint64)[:, None] * _GOLD + np.arange(1, tries + 1, dtype=np.uint64)[None, :] * _STEP
-    return (mix(at) % np.uint64(bins)).astype(np.int64)
+def _turns(bins: int, block: int = 256) -> np.ndarray:
+    """[b, v]: the attempt at which empty bin b first probes bin v. The probed bin is a universal hash of (bin, attempt); attempts
+    go on until every bin has probed every other, so no set is so small that a bin finds no lender."""
+    first, begin = np.full((bins, bins), -1, np.int32), 0
+    while (first < 0).any():
+        tries = np.arange(begin + block, begin, -1, dtype=np.int64)  # the last of repeated places stays: the earliest attempt
+        at = np.arange(bins, dtype=np.uint64)[:, None] * _GOLD + tries.astype(np.uint64)[None, :] * _STEP
+        seen = np.full((bins, bins), -1, np.int32)
+        np.put_along_axis(seen, (mix(at) % np.uint64(bins)).astype(np.int64), np.broadcast_to(tries.astype(np.int32), at.shape), axis=1)
+        first = np.where(first < 0, seen, first)
+        begin += block
+    return first
 
 
 def signature(values: np.ndarray, bins: int) -> np.ndarray:
@@ -52,19 +60,9 @@ def signature(values: np.ndarray, bins: int) -> np.ndarray:
     filled = np.zeros(bins, bool)
     out[where[::-1]] = values[::-1]  # the last of repeated places stays: the least value
     filled[where] = True
-    empty = np.flatnonzero(~filled)
-    if len(empty):
-        own = out.copy()
-        probes = _probes(bins)
-        for t in range(probes.shape[1]):
-            lender = probes[empty, t]
-            good = filled[lender]
-            out[empty[good]] = own[lender[good]]
-            empty = empty[~good]
-            if not len(empty):
-                break
-        if len(empty):
-            out[empty] = own[np.flatnonzero(filled)[0]]
+    lenders, empty = np.flatnonzero(filled), np.flatnonzero(~filled)
+    if len(lenders) and len(empty):
+        out[empty] = out[lenders[_turns(bins)[np.ix_(empty, lenders)].argmin(axis=1)]]
     return out
 
 
