@@ -155,6 +155,15 @@ def test_rows_without_or_with_equal_ids(spark):
     assert got == [0, 0, 50, 50]
 
 
+def test_texts_whose_short_hashes_agree_are_told_apart(spark):
+    one, other, third = (" ".join(f"x{i}_{j}" for j in range(40)) for i in (6173, 17083, 1))
+    df = spark.createDataFrame([(None, one), (None, other), (7, "q " + one), (8, other), (8, third)], "doc_id long, text string")
+    assert df.select(F.hash("text")).limit(2).distinct().count() == 1
+    clean = df.where("doc_id IS NULL OR doc_id = 7")
+    assert {r.text: r.n_removed for r in substring_index.remove_repeats(clean).collect()} == {one: 40, other: 0, "q " + one: 40}
+    assert {(r.doc_id, r.text): r.n_removed for r in substring_index.remove_repeats(df).collect()} == {(None, one): 40, (None, other): 40, (7, "q " + one): 40, (8, other): 40, (8, third): 0}
+
+
 def test_index_is_incremental_and_compacts(spark, tmp_path):
     index = substring_index.FingerprintIndex(spark, f"file://{tmp_path}/index", substring_index.WindowParams(width=9, shingle=4, max_runs=2))
     body = " ".join(f"t{i}" for i in range(60))

@@ -112,12 +112,12 @@ def blocks(hashes: np.ndarray, params: WindowParams) -> tuple[np.ndarray, np.nda
 
 
 _BLOCKS = T.StructType([T.StructField("fp", T.LongType()), T.StructField("block", T.LongType())])
-_PLACES = T.StructType([*_BLOCKS.fields, *(T.StructField(n, t) for n, t in (("d", T.LongType()), ("k", T.IntegerType()), ("a", T.IntegerType()), ("b", T.IntegerType())))])
+_PLACES = T.StructType([*_BLOCKS.fields, *(T.StructField(n, t) for n, t in (("d", T.LongType()), ("k", T.LongType()), ("a", T.IntegerType()), ("b", T.IntegerType())))])
 
 
 def _keyed(docs: DataFrame, doc_id: str, text: str) -> DataFrame:
-    """d and k name a row: its doc_id (or the least long) and a hash of its text, as doc_id may repeat or be null."""
-    return docs.withColumns({"d": F.coalesce(F.col(doc_id).cast("long"), F.lit(-(1 << 63)).cast("long")), "k": F.hash(F.col(text))})
+    """d and k name a row: 128 bits of its doc_id and text, by two seeds, as doc_id may repeat or be null."""
+    return docs.withColumns({"d": F.xxhash64(F.lit(1), F.col(doc_id), F.col(text)), "k": F.xxhash64(F.lit(2), F.col(doc_id), F.col(text))})
 
 
 def _block_rows(keyed: DataFrame, text: str, params: WindowParams, places: bool) -> DataFrame:
@@ -134,7 +134,7 @@ def _block_rows(keyed: DataFrame, text: str, params: WindowParams, places: bool)
             if places:
                 d, k = (np.repeat(batch.column(i).to_numpy(zero_copy_only=False), sizes) for i in (1, 2))
                 a, b = (np.concatenate([p[i] for p in parts]).astype(np.int32) for i in (2, 3))
-                out += [pa.array(d, pa.int64()), pa.array(k, pa.int32()), pa.array(a), pa.array(b)]
+                out += [pa.array(d, pa.int64()), pa.array(k, pa.int64()), pa.array(a), pa.array(b)]
             yield pa.RecordBatch.from_arrays(out, names=(_PLACES if places else _BLOCKS).names)
 
     return keyed.select(text, *(("d", "k") if places else ())).mapInArrow(run, _PLACES if places else _BLOCKS)
@@ -201,7 +201,8 @@ class FingerprintIndex:
 
     def hits(self, batch: DataFrame, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
         """The places of a new batch whose whole block some earlier batch holds: d (doc_id), first and last window, times seen."""
-        places = _block_rows(_keyed(batch, doc_id, text), text, self.params, True)
+        named = batch.select(text, F.col(doc_id).cast("long").alias("d"), F.lit(0).cast("long").alias("k"))
+        places = _block_rows(named.withColumn("d", F.coalesce("d", F.lit(-(1 << 63)).cast("long"))), text, self.params, True)
         return places.join(self.entries().hint("merge"), ["fp", "block"]).select(F.col("d").alias(doc_id), F.col("a").alias("first_window"), F.col("b").alias("last_window"), "n")
 
 
@@ -211,7 +212,7 @@ def _window_rows(asked: DataFrame, columns: list[str], text: str, params: Window
     All columns go in, though only the text is used: the documents' exchange then equals that of the last step and is made once.
     """
     names = ("fp", "wh", "d", "k", "s", "single")
-    schema = T.StructType([T.StructField(n, t) for n, t in zip(names, (T.LongType(), T.LongType(), T.LongType(), T.IntegerType(), T.IntegerType(), T.BooleanType()))])
+    schema = T.StructType([T.StructField(n, t) for n, t in zip(names, (T.LongType(), T.LongType(), T.LongType(), T.LongType(), T.IntegerType(), T.BooleanType()))])
 
     text_at, n = columns.index(text), len(columns)
 
@@ -226,7 +227,7 @@ def _window_rows(asked: DataFrame, columns: list[str], text: str, params: Window
                 for r in request:
                     at = np.arange(r["a"], r["b"] + 1, dtype=np.int32)
                     m = len(at)
-                    for column, values in zip(out, (np.full(m, r["fp"]), hashes[at], np.full(m, d.as_py()), np.full(m, k.as_py(), np.int32), at, np.full(m, r["single"]))):
+                    for column, values in zip(out, (np.full(m, r["fp"]), hashes[at], np.full(m, d.as_py()), np.full(m, k.as_py()), at, np.full(m, r["single"]))):
                         column.append(values)
             if out[0]:
                 yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(c)) for c in out], names=list(names))
