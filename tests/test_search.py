@@ -83,6 +83,14 @@ def test_copies_are_collapsed_and_clusters_found(spark):
     assert rows(apps.cluster(pairs, members)) == [(1, 1), (1, 2), (1, 3), (4, 4), (4, 5)]
 
 
+def test_a_long_chain_is_one_cluster(spark):
+    n = 300
+    pairs = spark.createDataFrame([(i, i + 1) for i in range(n)] + [(1000, 1001), (1000, 1002)], "id_a long, id_b long")
+    members = spark.range(n + 1).unionAll(spark.range(1000, 1004)).select("id", F.col("id").alias("representative"))
+    got = {r.id: r.cluster for r in apps.cluster(pairs, members).collect()}
+    assert got == {i: 0 for i in range(n + 1)} | {1000: 1000, 1001: 1000, 1002: 1000, 1003: 1003}
+
+
 def test_metrics_by_hand(spark):
     truth = spark.createDataFrame([(1, 1, 0.1), (1, 2, 0.2), (2, 1, 0.3)], "qid long, id long, dist double")
     found = spark.createDataFrame([(1, 1, 0.1)], "qid long, id long, dist double")

@@ -39,10 +39,20 @@ def near_duplicates(points: DataFrame, params: LshParams, radius: float) -> tupl
     return self_join(distinct, params, radius), members
 
 
-def cluster(pairs: DataFrame, members: DataFrame, max_rounds: int = 100) -> DataFrame:
-    """(id, cluster): least id reachable over near pairs and copies, by passing the least label on until nothing changes.
+def _star_step(edges: DataFrame, large: bool) -> DataFrame:
+    """edges: (u, v) with u > v. Each node's higher neighbours (large) or lower ones and itself (small) move to its least neighbour."""
+    ends = edges.unionAll(edges.select("v", "u")) if large else edges
+    least = ends.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
+    joined = ends.join(least, "u")
+    moved = joined.where("v > u").select("v", "m") if large else joined.select("v", "m").unionAll(least)
+    return moved.toDF("a", "b").where("a <> b").select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct()
 
-    Each round is one aggregation and one join, written to shared storage (spark.checkpoint.dir) to cut the lineage.
+
+def cluster(pairs: DataFrame, members: DataFrame) -> DataFrame:
+    """(id, cluster): least id reachable over near pairs and copies, by alternating large-star and small-star steps.
+
+    Rounds go on until the edges are stars, so a chain of any length is one cluster; their number grows with the logarithm of it.
+    Each round is written to shared storage (spark.checkpoint.dir) to cut the lineage.
     """
     spark = pairs.sparkSession
     root = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
@@ -56,17 +66,14 @@ def cluster(pairs: DataFrame, members: DataFrame, max_rounds: int = 100) -> Data
         df.write.parquet(path)
         return spark.read.schema(df.schema).parquet(path)
 
-    edges = kept(pairs.select("id_a", "id_b").unionAll(pairs.select("id_b", "id_a")).toDF("src", "dst"), "edges")
-    labels = kept(edges.select(F.col("src").alias("node")).distinct().withColumn("label", F.col("node")), "labels")
-    for _ in range(max_rounds):
-        heard = edges.join(labels, edges["dst"] == labels["node"]).groupBy("src").agg(F.min("label").alias("heard"))
-        moved = labels.join(heard, labels["node"] == heard["src"], "left").select("node", F.least("label", F.coalesce("heard", "label")).alias("label"), F.col("label").alias("old"))
-        moved = kept(moved, "labels")
-        labels = moved.select("node", "label")
-        if moved.where("label <> old").isEmpty():
+    edges = kept(pairs.where("id_a <> id_b").select(F.greatest("id_a", "id_b").alias("u"), F.least("id_a", "id_b").alias("v")).distinct(), "edges")
+    while True:
+        branching = edges.groupBy("u").agg(F.count("*").alias("n")).where("n > 1")
+        if branching.isEmpty() and edges.join(edges.select(F.col("v").alias("u")), "u", "left_semi").isEmpty():
             break
-    found = members.join(labels, members["representative"] == labels["node"], "left")
-    return found.select("id", F.coalesce("label", "representative").alias("cluster"))
+        edges = kept(_star_step(_star_step(edges, True), False), "edges")
+    found = members.join(edges, members["representative"] == edges["u"], "left")
+    return found.select("id", F.coalesce("v", "representative").alias("cluster"))
 
 
 def correlation_of(dist, length: int):
