@@ -5,7 +5,7 @@ equal windows have equal fingerprints wherever they stand. Consecutive windows w
 (fingerprint, hash of the block's words). About one block starts every fifteen words, which keeps the index small.
 
 `FingerprintIndex` holds blocks and their counts in immutable runs, each sorted by fingerprint, under a manifest. A new batch is
-merge-joined with the runs, and runs are compacted into one when there are too many. From the merged index:
+one more run, not joined with the older ones, and runs are compacted into one when there are too many. From the merged index:
 
 1. a block that occurs twice is repeated as a whole: all its windows go;
 2. a block that occurs once, but whose fingerprint other blocks have too, is verified: one copy of each such block yields its
@@ -200,7 +200,10 @@ class FingerprintIndex:
             drop_paths(self.spark, [f"{self.root}/{r}" for r in old])
 
     def hits(self, batch: DataFrame, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
-        """The places of a new batch whose whole block some earlier batch holds: d (doc_id), first and last window, times seen."""
+        """The places of a new batch whose whole block some earlier batch holds: d (doc_id), first and last window, times seen.
+
+        Not verified, and passages that are only part of a block are not found; `remove_repeats` finds those.
+        """
         named = batch.select(text, F.col(doc_id).cast("long").alias("d"), F.lit(0).cast("long").alias("k"))
         places = _block_rows(named.withColumn("d", F.coalesce("d", F.lit(-(1 << 63)).cast("long"))), text, self.params, True)
         return places.join(self.entries().hint("merge"), ["fp", "block"]).select(F.col("d").alias(doc_id), F.col("a").alias("first_window"), F.col("b").alias("last_window"), "n")
