@@ -55,3 +55,9 @@ def test_entry_runs(spark):
     import __spark_entry__
 
     assert __spark_entry__.entry(spark).columns == ["qid", "id", "dist"]
+
+
+def test_every_copy_is_a_member(spark, duck):
+    got = rows(catalog.queries()["near_dup_members"](spark, SMALL))
+    assert got == duck_rows(duck, catalog.oracle_sql()["near_dup_members"])
+    assert len(got) == spark.read.parquet(f"{SMALL}/documents.parquet").count() and any(i != least for i, _, _, least in got)

@@ -259,6 +259,22 @@ def _(spark, sf_dir):
     return pairs.select("id_a", "id_b", F.round("dist", 4).alias("dist"))
 
 
+@add(
+    "near_dup_members",
+    f"{_KEYED}, m AS (SELECT id, min(id) OVER (PARTITION BY vec) AS representative, count(*) OVER (PARTITION BY vec) AS n_copies FROM v), {_DPAIRS}, "
+    "e AS (SELECT id_a AS a, id_b AS b FROM near WHERE dist <= 15.0 UNION ALL SELECT id_b, id_a FROM near WHERE dist <= 15.0), "
+    "l AS (SELECT a, count(*) AS n FROM e WHERE b IN (SELECT representative FROM m) GROUP BY a) "
+    "SELECT id, representative, n_copies, coalesce(n, 0) AS n_links FROM m LEFT JOIN l ON a = representative",
+)
+def _(spark, sf_dir):
+    """Every document with the least id of its copies, their number, and that one's links: with near_dup_documents, all links of all copies."""
+    pairs, members = apps.near_duplicates(vectors(spark, sf_dir, "digits"), _SELF, 15.0)
+    ends = pairs.select(F.explode(F.array("id_a", "id_b")).alias("representative"))
+    links = ends.groupBy("representative").agg(F.count("*").alias("n"))
+    sizes = members.groupBy("representative").agg(F.count("*").alias("n_copies")).join(links, "representative", "left")
+    return members.join(sizes, "representative").select("id", "representative", "n_copies", F.coalesce("n", F.lit(0)).cast("long").alias("n_links"))
+
+
 @add("cluster_near_dups", f"WITH RECURSIVE {_KEYED[5:]}, {_DPAIRS}, e AS (SELECT id_a AS a, id_b AS b FROM near WHERE dist <= 15.0 UNION ALL SELECT id_b, id_a FROM near WHERE dist <= 15.0), r(a, b) AS (SELECT id, id FROM v UNION SELECT r.a, e.b FROM r JOIN e ON r.b = e.a) SELECT a AS id, min(b) AS cluster FROM r GROUP BY a")
 def _(spark, sf_dir):
     pairs, members = apps.near_duplicates(vectors(spark, sf_dir, "digits"), _SELF, 15.0)
