@@ -61,3 +61,16 @@ def test_every_copy_is_a_member(spark, duck):
     got = rows(catalog.queries()["near_dup_members"](spark, SMALL))
     assert got == duck_rows(duck, catalog.oracle_sql()["near_dup_members"])
     assert len(got) == spark.read.parquet(f"{SMALL}/documents.parquet").count() and any(i != least for i, _, _, least in got)
+
+
+def test_ml_minhash_links_against_brute_force(spark):
+    from vecbucket.plans.surroundings import ml_minhash_links
+
+    base = [f"w{i}" for i in range(40)]
+    texts = [" ".join(base), " ".join(reversed(base)), " ".join(base[:39]), " ".join(base[:36]), " ".join(base[:20]), "", None, "other words", "other words"]
+    found = {(r.id_a, r.id_b): r.dist for r in ml_minhash_links(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")).collect()}
+    sets = [set((t or "").split()) for t in texts]
+    firsts = [i for i, s in enumerate(sets) if s and s not in sets[:i]]
+    near = {(a, b): 1 - len(sets[a] & sets[b]) / len(sets[a] | sets[b]) for a in firsts for b in firsts if a < b}
+    want = {p: d for p, d in near.items() if d <= 0.15} | {(0, 1): 0.0, (7, 8): 0.0}
+    assert len(want) == 5 and found.keys() == want.keys() and all(abs(found[p] - want[p]) < 1e-9 for p in want)

@@ -311,17 +311,26 @@ def _(spark, sf_dir):
     return keys.join(first, ["table_no", "bucket_key"]).where("id <> first").groupBy("id", "first").agg(F.count("*").alias("tables"))
 
 
-@add("ml_minhash_documents")
-def _(spark, sf_dir):
+def ml_minhash_links(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", distance: float = 0.15) -> DataFrame:
+    """(id_a, id_b, dist): near word sets by the library's MinHash tables, as pairs of the least ids of equal sets, and each copy with
+    its least id at distance 0. Rows without doc_id can't be named, and texts without words have no set: both have no links."""
     from pyspark.ml.feature import HashingTF, MinHashLSH
 
-    words = F.array_distinct(F.split(F.lower(F.coalesce("text", F.lit(""))), r"\s+"))
-    docs = table(spark, sf_dir, "documents").select("doc_id", words.alias("items"))
-    model = MinHashLSH(inputCol="features", outputCol="hashes", numHashTables=3, seed=7)
-    featured = HashingTF(inputCol="items", outputCol="features", numFeatures=1 << 16, binary=True).transform(docs)
-    hashed = model.fit(featured).transform(featured)
-    first = F.transform("hashes", lambda h: F.lit(1))
-    return hashed.select("doc_id", F.size(first).alias("n_tables"))
+    words = F.array_sort(F.array_remove(F.array_distinct(F.split(F.lower(F.coalesce(text, F.lit(""))), r"\s+")), ""))
+    sets = docs.where(F.col(doc_id).isNotNull()).select(F.col(doc_id).alias("id"), words.alias("items")).where(F.size("items") > 0)
+    sets = sets.withColumn("print", F.sha2(F.to_json(F.struct("items")), 256))
+    first = sets.groupBy("print").agg(F.min("id").alias("id"))
+    copies = sets.select("print", F.col("id").alias("id_b")).join(first.withColumnRenamed("id", "id_a"), "print").where("id_a <> id_b").select("id_a", "id_b", F.lit(0.0).alias("dist")).distinct()
+    distinct = sets.join(first, ["print", "id"], "left_semi").dropDuplicates(["print", "id"])
+    featured = HashingTF(inputCol="items", outputCol="features", numFeatures=1 << 16, binary=True).transform(distinct).select("id", "features")
+    model = MinHashLSH(inputCol="features", outputCol="hashes", numHashTables=3, seed=7).fit(featured)
+    near = model.approxSimilarityJoin(featured, featured, distance, "dist").select(F.col("datasetA.id").alias("id_a"), F.col("datasetB.id").alias("id_b"), "dist")
+    return near.where("id_a < id_b").unionAll(copies)
+
+
+@add("ml_minhash_documents")
+def _(spark, sf_dir):
+    return ml_minhash_links(table(spark, sf_dir, "documents"))
 
 
 @add("ml_random_projection")
