@@ -1,12 +1,15 @@
 """Order-preserving packing of token streams into fixed windows by dynamic programming.
 
-Documents are laid end to end in the order of the input's rows, each followed by an end id. Cuts may fall at the end of a
-document, at the end of a sentence, or on a grid of every few tokens inside long sentences. The cuts chosen minimise padding
-plus truncation penalties: with cost(i, j) = window - (pos_j - pos_i) + penalty_j, the best predecessor of j is the minimum of
-best_i + pos_i over the cuts at most a window back, which a monotone queue keeps at constant amortised cost a cut.
+Documents are laid end to end in the order of the input's rows, each followed by an end id. Cuts may fall at the end of a document or
+of a sentence; only sentences longer than a window may also be cut inside, on a grid. The cuts chosen minimise padding plus
+truncation penalties. A window of n ids is padded by window - n, but by nothing where n is a power of two. So the best predecessor
+of a cut j is the minimum of best_i + pos_i over the cuts at most a window back, which a monotone queue keeps at constant amortised
+cost a cut, or a cut that lies a power of two back. The ids behind a split's last full cut make no window of their own if that pads
+more than it costs to cut them into powers of two, which may fall anywhere, for a penalty a cut.
 
-Each input split packs its own rows, so nothing is shuffled and only a split's last window may be filled badly. Within a split
-the stream is handled in segments, so memory is bounded by the segment and the longest single document.
+Each input split packs its own rows, so nothing is shuffled. Windows leave as soon as they are settled: as soon as the best paths to
+all cuts that can still be a predecessor agree on them. So the cuts are those of the whole split at once, whatever `segment_tokens`,
+which only says how often that is looked at; memory holds the ids behind the last settled cut.
 
 Defined results: null text counts as empty and yields the end id alone; repeated rows are packed each for itself; an empty
 table gives no piece; extra columns are not used. Sequence ids are unique and increase with the split and the order in it.
@@ -18,10 +21,12 @@ ranks, tiktoken runs the same merges four to five times as fast, which the tests
 from __future__ import annotations
 
 import json
+from bisect import bisect_left
 from collections import deque
 from collections.abc import Callable, Iterator
 from dataclasses import dataclass
 from functools import lru_cache
+from heapq import heapify, heappop, heappush
 
 import numpy as np
 import pyarrow as pa
@@ -38,10 +43,10 @@ from vecbucket.llm.common import table
 class PackParams:
     window: int = 1024
     end_id: int = 0
-    sentence_penalty: int = 2
-    grid_penalty: int = 6
+    sentence_penalty: int = 4
+    inside_penalty: int = 32
     grid: int = 16
-    segment_tokens: int = 1 << 21
+    segment_tokens: int = 1 << 20
 
 
 SCHEMA = T.StructType(
@@ -131,35 +136,118 @@ def cut_places(ids: np.ndarray, encoder: Encoder, params: PackParams) -> tuple[n
     if n <= 1:
         return np.array([n], np.int64), np.zeros(1, np.int64)
     body = ids[:-1]
-    ends = encoder.ends_sentence[body[:-1]] & encoder.starts_gap[body[1:]] if n > 2 else np.zeros(0, bool)
-    cost = np.full(n + 1, -1, np.int64)
-    cost[params.grid : n : params.grid] = params.grid_penalty
-    cost[np.flatnonzero(ends) + 1] = params.sentence_penalty
-    cost[n] = 0
-    at = np.flatnonzero(cost >= 0)
-    return at, cost[at]
-
-
-def best_cuts(pos: list[int], penalty: list[int], window: int, start: int = 0) -> list[int]:
-    """Indexes of the cuts that minimise padding plus penalties; the last place is always one. pos increases from `start`."""
-    queue: deque[tuple[int, int]] = deque([(start, start)])  # (best + place, place), values increasing
-    owner, back = {start: -1}, []
-    for j, (p, extra) in enumerate(zip(pos, penalty)):
-        low = p - window
-        while queue[0][1] < low:
-            queue.popleft()
-        value, place = queue[0]
-        back.append(owner[place])
-        mine = value + window - p + extra + p
-        while queue and queue[-1][0] >= mine:
-            queue.pop()
-        queue.append((mine, p))
-        owner[p] = j
-    cuts, j = [], len(pos) - 1
-    while j >= 0:
-        cuts.append(j)
-        j = back[j]
-    return cuts[::-1]
+    at = np.flatnonzero(encoder.ends_sentence[body[:-1]] & encoder.starts_gap[body[1:]]) + 1 if n > 2 else np.zeros(0, np.int64)
+    at = np.append(at, n)
+    cost = np.full(len(at), params.sentence_penalty, np.int64)
+    cost[-1] = 0
+    before = np.concatenate([[0], at[:-1]])
+    long = np.flatnonzero(at - before > params.window)
+    if len(long):
+        inner = np.concatenate([np.arange(before[i] + params.grid, at[i], params.grid) for i in long])
+        at, cost = np.concatenate([at, inner]), np.concatenate([cost, np.full(len(inner), params.inside_penalty)])
+        order = np.argsort(at, kind="stable")
+        at, cost = at[order], cost[order]
+    return at, cost
+
+
+def powers(window: int) -> list[int]:
+    return [1 << e for e in range(window.bit_length())]
+
+
+def binary_parts(n: int) -> list[int]:
+    """Powers of two that add up to n, the greatest first."""
+    return [1 << e for e in range(n.bit_length() - 1, -1, -1) if n >> e & 1]
+
+
+class Cutter:
+    """Best cuts of a stream whose places arrive in order. Costs: window - n for a window of n ids, 0 if n is a power of two, and
+    the penalty of the place it ends at. The places that a later window may start from are those of the last `window` ids."""
+
+    def __init__(self, params: PackParams):
+        self.params = params
+        self.pos, self.best, self.back = [0], [0], [-1]  # of all places behind the last settled cut, that cut itself first
+        self.queue: deque[tuple[int, int]] = deque([(0, 0)])  # (best + place, number of the place), values increasing
+        self.dropped = 0  # places before self.pos[0]; numbers in the queue and in back count from the stream's first place
+
+    def feed(self, places: np.ndarray, penalties: np.ndarray) -> None:
+        window, pos, best, back, queue, dropped = self.params.window, self.pos, self.best, self.back, self.queue, self.dropped
+        recent = bisect_left(pos, int(places[0]) - window)
+        known = np.concatenate([np.array(pos[recent:], np.int64), places])
+        first = dropped + recent
+        exempt: list[list[int]] = [[] for _ in range(len(places))]
+        for size in powers(window):
+            at = np.searchsorted(known, places - size)
+            for j in np.flatnonzero(known[np.minimum(at, len(known) - 1)] == places - size).tolist():
+                exempt[j].append(first + int(at[j]))
+        for p, extra, free in zip(places.tolist(), penalties.tolist(), exempt):
+            low = p - window
+            while pos[queue[0][1] - dropped] < low:
+                queue.popleft()
+            value, owner = queue[0]
+            value += window - p
+            for i in free:
+                if best[i - dropped] < value:
+                    value, owner = best[i - dropped], i
+            value += extra
+            back.append(owner)
+            best.append(value)
+            pos.append(p)
+            value += p
+            while queue and queue[-1][0] >= value:
+                queue.pop()
+            queue.append((value, dropped + len(pos) - 1))
+
+    def _path(self, number: int) -> list[int]:
+        """Places of the windows up to a place, without the first known one."""
+        out, i = [], number - self.dropped
+        while i > 0:
+            out.append(self.pos[i])
+            i = self.back[i] - self.dropped
+        return out[::-1]
+
+    def settled(self) -> list[int]:
+        """The cuts that all places agree on from which a later window may start; they are forgotten."""
+        heap = [-i for i in range(bisect_left(self.pos, self.pos[-1] - self.params.window), len(self.pos))]
+        heapify(heap)
+        live = set(heap)
+        while len(live) > 1:  # the latest place gives way to its predecessor until all have met
+            i = heappop(heap)
+            live.discard(i)
+            owner = -max(0, self.back[-i] - self.dropped)
+            if owner not in live:
+                live.add(owner)
+                heappush(heap, owner)
+        keep = -heap[0]
+        cuts = self._path(self.dropped + keep)
+        self.pos, self.best, self.back = self.pos[keep:], self.best[keep:], self.back[keep:]
+        self.dropped += keep
+        self.queue = deque((v, i) for v, i in self.queue if i >= self.dropped)
+        return cuts
+
+    def finish(self) -> tuple[list[int], list[int]]:
+        """The remaining cuts, and the lengths of the pieces of what follows the last one, if cutting that into powers of two is cheaper."""
+        end, window = self.pos[-1], self.params.window
+        least, owner = self.best[-1], None
+        for i in range(bisect_left(self.pos, end - window), len(self.pos) - 1):
+            parts = (end - self.pos[i]).bit_count()
+            cost = self.best[i] + (parts - 1) * self.params.inside_penalty
+            if cost < least:
+                least, owner = cost, i
+        if owner is None:
+            return self._path(self.dropped + len(self.pos) - 1), []
+        return self._path(self.dropped + owner), binary_parts(end - self.pos[owner])
+
+
+def best_cuts(pos: list[int], penalty: list[int], params: PackParams, at_once: int = 0) -> tuple[list[int], list[int]]:
+    """Cut places and the lengths of the last pieces, for a whole stream, fed whole or `at_once` places at a time."""
+    cutter, cuts = Cutter(params), []
+    for i in range(0, len(pos), at_once or max(1, len(pos))):
+        stop = i + (at_once or len(pos))
+        cutter.feed(np.array(pos[i:stop], np.int64), np.array(penalty[i:stop], np.int64))
+        if at_once:
+            cuts += cutter.settled()
+    rest, tail = cutter.finish()
+    return cuts + rest, tail
 
 
 class _Stream:
@@ -170,7 +258,8 @@ class _Stream:
         self.docs: deque[tuple[int | None, np.ndarray, int]] = deque()  # doc_id, ids with the end id, its first place in the stream
         self.pos: list[np.ndarray] = []
         self.cost: list[np.ndarray] = []
-        self.begin = self.end = 0
+        self.cutter = Cutter(params)
+        self.begin = self.fed = self.end = 0
 
     def add(self, doc_id: int | None, ids: np.ndarray) -> None:
         at, cost = cut_places(ids, self.encoder, self.params)
@@ -180,18 +269,19 @@ class _Stream:
         self.end += len(ids)
 
     def windows(self, last: bool) -> Iterator[tuple]:
-        """Pieces of the windows that are settled: all of them at the stream's end, else all but the last few."""
-        if self.end == self.begin:
-            return
-        pos, cost = np.concatenate(self.pos), np.concatenate(self.cost)
-        keep = pos > self.begin
-        pos, cost = pos[keep], cost[keep]
-        cuts = best_cuts(pos.tolist(), cost.tolist(), self.params.window, self.begin)
-        settled = pos[cuts if last else cuts[:-16]]
-        for stop in settled.tolist():
-            yield from self.pieces(stop)
-        rest = pos > self.begin
-        self.pos, self.cost = [pos[rest]], [cost[rest]]
+        """Pieces of the windows that are settled; all of them at the stream's end."""
+        if self.pos:
+            self.cutter.feed(np.concatenate(self.pos), np.concatenate(self.cost))
+            self.pos, self.cost, self.fed = [], [], self.end
+        if not last:
+            for stop in self.cutter.settled():
+                yield from self.pieces(stop)
+        elif self.end > self.begin:
+            cuts, tail = self.cutter.finish()
+            for stop in cuts:
+                yield from self.pieces(stop)
+            for size in tail:
+                yield from self.pieces(self.begin + size)
 
     def pieces(self, stop: int) -> Iterator[tuple]:
         offset = 0
@@ -226,7 +316,7 @@ def pack(df: DataFrame, doc_id: str = "doc_id", text: str = "text", tokenizer_fi
             for key, value in zip(batch.column(0), batch.column(1)):
                 body = value.as_py()
                 stream.add(key.as_py(), np.concatenate([encoder.encode(body).astype(np.uint32), end]) if body else end)
-                if stream.end - stream.begin >= params.segment_tokens:
+                if stream.end - stream.fed >= params.segment_tokens:
                     yield from flush(stream.windows(last=False))
         yield from flush(stream.windows(last=True))
 
