@@ -51,6 +51,18 @@ def drop_paths(spark: SparkSession, paths: list[str]) -> None:
         path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
 
 
+def free_names(df: DataFrame, *wanted: str) -> list[str]:
+    """Column names that the table does not have, made from the wanted ones; columns are compared as Spark does, without case."""
+    taken = {c.lower() for c in df.columns}
+    out = []
+    for name in wanted:
+        while name.lower() in taken:
+            name += "_"
+        taken.add(name.lower())
+        out.append(name)
+    return out
+
+
 def words_of(text: Column) -> Column:
     """The words of a text as an array; empty for null."""
     return F.coalesce(F.regexp_extract_all(text, F.lit(WORD), F.lit(0)), F.array().cast("array<string>"))
@@ -67,5 +79,5 @@ def split_join(left: DataFrame, right: DataFrame, keys: list[str], how: str = "i
     The keys' hash joins too. So the right side is exchanged anew, both inputs of the join are plain exchanges, and adaptive
     execution can split a large partition of the left one, which it can't where the join reads an aggregate's own partitioning.
     """
-    hashed = F.xxhash64(*keys)
-    return left.withColumn("_jk", hashed).join(right.withColumn("_jk", hashed), ["_jk", *keys], how).drop("_jk")
+    hashed, name = F.xxhash64(*keys), free_names(left, "_jk")[0]
+    return left.withColumn(name, hashed).join(right.withColumn(name, hashed), [name, *keys], how).drop(name)
