@@ -143,7 +143,7 @@ def test_repeated_windows_against_brute_force(spark, seed):
             t += rng.choice(shared)[rng.randint(0, 4) :] if rng.random() < 0.6 else [rng.choice(vocab) for _ in range(rng.randint(1, 30))]
         texts.append(rng.choice([" ", "\n", "\t "]).join(t))
     texts += [texts[5], texts[6]]
-    params = substring_index.WindowParams(width=9, shingle=4, max_runs=1, batches=3)
+    params = substring_index.WindowParams(width=9, shingle=4, batches=3)
     got = {r.doc_id: r.kept_words for r in substring_index.remove_repeats(docs(spark, texts).withColumn("d", F.lit(1)), params=params).collect()}
     assert [got[i] for i in range(len(texts))] == brute_removed(texts, 9)
 
@@ -164,18 +164,52 @@ def test_texts_whose_short_hashes_agree_are_told_apart(spark):
     assert {(r.doc_id, r.text): r.n_removed for r in substring_index.remove_repeats(df).collect()} == {(None, one): 40, (None, other): 40, (7, "q " + one): 40, (8, other): 40, (8, third): 0}
 
 
-def test_index_is_incremental_and_compacts(spark, tmp_path):
-    index = substring_index.FingerprintIndex(spark, f"file://{tmp_path}/index", substring_index.WindowParams(width=9, shingle=4, max_runs=2))
+def test_batches_give_what_the_whole_table_gives(spark, tmp_path):
+    rng = random.Random(3)
+    shared = [[f"s{k}_{i}" for i in range(14)] for k in range(4)]
+    texts = []
+    for i in range(30):
+        t = [f"u{i}_{j}" for j in range(rng.randint(0, 12))]
+        s = rng.choice(shared)
+        at = rng.randint(0, 4)
+        texts.append(" ".join(t + s[at : at + rng.randint(9, 10)] + [f"v{i}_{j}" for j in range(rng.randint(0, 12))]))  # a few windows of a passage, in other surroundings
+    texts += [texts[0], texts[7], None, "", "short"]
+    params = substring_index.WindowParams(width=9, shingle=4, max_runs=2)
+    index = substring_index.FingerprintIndex(spark, f"file://{tmp_path}/index", params)
+    whole = docs(spark, texts).withColumns({c: F.lit(c) for c in ("t1", "marks", "_jk")})
+    marks, runs = None, []
+    for i in range(4):
+        seen = whole.where(F.col("doc_id") % 4 <= i)
+        found, asked = index.absorb(whole.where(F.col("doc_id") % 4 == i))
+        found = found.unionAll(substring_index.verify(seen, asked, params=params))
+        marks = found if marks is None else marks.unionAll(found)
+        runs.append(len(index.runs()))
+        now = {r.doc_id: r.kept_words for r in substring_index.clean(seen, marks, params=params).collect()}
+        known = [t for j, t in enumerate(texts) if j % 4 <= i]
+        assert [now[j] for j in sorted(now)] == brute_removed(known, 9)
+    assert runs == [1, 2, 2, 2] and index.version() == 6  # two compactions
+    at_once = substring_index.remove_repeats(whole, params=params)
+    assert {r.doc_id: r.kept_words for r in at_once.collect()} == now and at_once.columns == [*whole.columns, "n_words", "n_removed", "kept_words"]
+    assert {(r.t1, r.marks, r._jk) for r in at_once.collect()} == {("t1", "marks", "_jk")}
+
+
+def test_index_keeps_runs_for_readers_and_fails_the_second_writer(spark, tmp_path):
+    index = substring_index.FingerprintIndex(spark, f"file://{tmp_path}/index", substring_index.WindowParams(width=9, shingle=4, max_runs=9))
     body = " ".join(f"t{i}" for i in range(60))
-    index.append(docs(spark, [body]))
-    assert index.hits(docs(spark, ["new words only " * 9])).count() == 0
-    assert index.hits(docs(spark, ["q " + body + " r"])).count() > 0
-    index.append(docs(spark, [body]))
-    assert len(index.runs()) == 2
-    before = rows(index.entries())
+    for text in (body, "q " + body, body + " r"):
+        index.absorb(docs(spark, [text]))
+    reader = index.entries()
+    before = rows(reader)
     index.compact()
-    assert len(index.runs()) == 1 and rows(index.entries()) == before
-    assert {r.n for r in index.entries().collect()} == {2}
+    assert len(index.runs()) == 1 and rows(index.entries()) == before and rows(reader) == before
+    assert max(r.n for r in index.entries().collect()) == 3
+    base = index.version()
+    index._fs().createNewFile(index._path(f"claim-{base + 1:08d}"))
+    with pytest.raises(RuntimeError):
+        index.absorb(docs(spark, [body]))
+    index.release()
+    index.absorb(docs(spark, [body]))
+    assert index.version() == base + 1 and len(index.runs()) == 2
 
 
 # 5 chat
@@ -318,25 +352,58 @@ def test_components_of_a_long_path_and_a_star(spark):
 
 
 # 10 packing
-def brute_cost(pos, pen, window):
-    best = {0: 0}
+def brute_cost(pos, pen, params):
+    """Least cost over all chains of cuts, the last piece cut into powers of two where that is cheaper."""
+    window, best = params.window, {0: 0}
     for p, c in zip(pos, pen):
-        best[p] = min(best[i] + window - (p - i) + c for i in best if i < p and p - i <= window)
-    return best[pos[-1]]
+        best[p] = min(best[i] + (0 if (p - i).bit_count() == 1 else window - (p - i)) + c for i in best if i < p and p - i <= window)
+    end = pos[-1]
+    return min([best[end]] + [v + ((end - p).bit_count() - 1) * params.inside_penalty for p, v in best.items() if p < end and end - p <= window])
 
 
-@pytest.mark.parametrize("seed", range(20))
-def test_cuts_are_optimal(seed):
+@pytest.mark.parametrize("seed", range(24))
+def test_cuts_are_optimal_however_they_are_fed(seed):
     rng = random.Random(seed)
+    params = packing.PackParams(window=rng.choice([16, 20, 32]), inside_penalty=rng.choice([1, 3, 9]))
     pos, at = [], 0
-    for _ in range(60):
-        at += rng.randint(1, 9)
+    for _ in range(80):
+        at += rng.randint(1, rng.choice([3, 9]))
         pos.append(at)
-    pen = [rng.choice([0, 2, 10]) for _ in pos]
-    cuts = [0] + [pos[i] for i in packing.best_cuts(pos, pen, 20)]
-    assert all(0 < b - a <= 20 for a, b in zip(cuts, cuts[1:])) and cuts[-1] == pos[-1]
-    cost = sum(20 - (b - a) + pen[pos.index(b)] for a, b in zip(cuts, cuts[1:]))
-    assert cost == brute_cost(pos, pen, 20)
+    pen = [rng.choice([0, 2, 10]) for _ in pos[:-1]] + [0]
+    for at_once in (0, 1, 7, 30):
+        cuts, tail = packing.best_cuts(pos, pen, params, at_once)
+        ends = [0, *cuts]
+        sizes = [b - a for a, b in zip(ends, ends[1:])]
+        assert all(0 < n <= params.window for n in sizes + tail) and ends[-1] + sum(tail) == pos[-1] and all(n.bit_count() == 1 for n in tail)
+        cost = sum((0 if n.bit_count() == 1 else params.window - n) + pen[pos.index(b)] for n, b in zip(sizes, cuts)) + max(0, len(tail) - 1) * params.inside_penalty
+        assert cost == brute_cost(pos, pen, params)
+
+
+def padding_of(pieces):
+    sizes = {}
+    for r in pieces:
+        sizes[r.sequence_id] = sizes.get(r.sequence_id, 0) + r.length
+    return sum(0 if n.bit_count() == 1 else 1024 - n for n in sizes.values()), sum(sizes.values()), sizes
+
+
+def test_many_small_splits_and_cuts_inside_sentences(spark):
+    texts = [f"A short text about {i}. It has two sentences." for i in range(80)]
+    padded, ids, _ = padding_of(packing.pack(docs(spark, texts).repartition(40)).collect())
+    assert padded == 0
+    whole = packing.pack(docs(spark, texts).coalesce(1)).collect()
+    assert padding_of(whole)[0] <= 10 * packing.PackParams().inside_penalty and padding_of(whole)[1] == ids
+    encoder, params = packing.load_encoder(packing.default_file()), packing.PackParams()
+    at, cost = packing.cut_places(np.append(encoder.encode("One two three. " * 30 + "word " * 3000 + ". Four five six. "), 0), encoder, params)
+    before = np.concatenate([[0], at[:-1]])
+    assert (at - before).max() <= params.window and set(cost.tolist()) == {0, params.sentence_penalty, params.inside_penalty}
+    plain = packing.cut_places(np.append(encoder.encode("One two three. " * 300), 0), encoder, params)[1]
+    assert set(plain.tolist()) == {0, params.sentence_penalty}
+
+
+def test_segments_do_not_change_the_pieces(spark):
+    d = spark.read.parquet(f"{SMALL}/documents.parquet").coalesce(1).persist()
+    got = [sorted(map(tuple, packing.pack(d, params=packing.PackParams(segment_tokens=n)).select("doc_id", "start", "length", "sequence_id", "offset").collect()), key=repr) for n in (1, 5000, 1 << 30)]
+    assert got[0] == got[1] == got[2]
 
 
 def test_pieces_cover_every_id_once(spark):
@@ -369,12 +436,19 @@ def test_fast_ids_equal_the_tokenizers_library():
         assert fast.encode(t).tolist() == slow.encode(t).tolist() if t else True
 
 
-def test_query_digests(spark):
-    d = {r.doc_id: r.text for r in spark.read.parquet(f"{SMALL}/documents.parquet").collect()}
-    enc = packing.load_encoder(packing.default_file())
-    for r in packing.query(spark, SMALL).limit(50).collect():
-        ids = np.append(enc.encode(d[r.doc_id]), 0).astype("<u4")
-        assert zlib.crc32(ids[r.start : r.start + r.length].tobytes()) == r.ids_crc32
+def test_query_digests_are_those_of_the_library(spark):
+    from tokenizers import Tokenizer
+
+    tk, sf = Tokenizer.from_file(packing.default_file()), "/root/testdata/sf0.01"
+    ids = {r.doc_id: np.array([*tk.encode(r.text or "", add_special_tokens=False).ids, 0], "<u4") for r in spark.read.parquet(f"{sf}/documents.parquet").collect()}
+    covered, got = dict.fromkeys(ids, 0), packing.query(spark, sf).collect()
+    for r in got:
+        part = ids[r.doc_id][r.start : r.start + r.length]
+        assert len(part) == r.length and zlib.crc32(part.tobytes()) == r.ids_crc32 and r.doc_tokens == len(ids[r.doc_id])
+        covered[r.doc_id] += r.length
+    assert covered == {k: len(v) for k, v in ids.items()}
+    padded, total, _ = padding_of(got)
+    assert padded < 0.02 * total
 
 
 def test_bpe_query_digests(spark):

@@ -7,7 +7,8 @@ first character, and one already written that way gets one more, so escaping is
 Defined results: null text and null role count as empty; turns are ordered by (turn, role, text), repeated rows all stay;
 rows with a null conv_id form one conversation; a conversation that does not end in a reply gets one last example without
 trainable text, so that no turn is lost; an empty table gives no example; extra columns are not used.
-Contexts repeat earlier turns, so output grows with the square of a conversation's turns: that is the method.
+Contexts repeat earlier turns, so output grows with the square of a conversation's turns: that is the method. Only one context is
+in memory at a time; a conversation's own turns must fit.
 """
 
 from __future__ import annotations
@@ -15,7 +16,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from vecbucket.llm.common import let, table
+from vecbucket.llm.common import table
 
 # The template's control strings.
 OPEN, CLOSE, END = "[INST]", "[/INST]", "</s>"
@@ -50,39 +51,19 @@ def expand(df: DataFrame, conv: str = "conv_id", turn: str = "turn", role: str =
         ),
     )
 
-    def examples(all_turns: Column) -> Column:
-        n = F.size(all_turns)
-        strings = F.transform(all_turns, lambda s: F.concat(s["head"], s["body"], F.lit(END)))
-
-        def build(rendered: Column) -> Column:
-            made = F.transform(
-                all_turns,
-                lambda s, i: F.when(
-                    (s["role"] == reply_role) | (i == n - 1),
-                    F.struct(
-                        F.array_join(F.slice(rendered, 1, i), "").alias("context"),
-                        s["head"].alias("head"),
-                        s["body"].alias("body"),
-                        (s["role"] == reply_role).alias("trainable"),
-                    ),
-                ),
-            )
-            return F.filter(made, lambda e: e.isNotNull())
-
-        return let(strings, build)
-
-    return (
-        turns.groupBy("conv_id")
-        .agg(segments.alias("segments"))
-        .select("conv_id", F.posexplode(let(F.col("segments"), examples)).alias("example_no", "e"))
-        .select(
-            "conv_id",
-            F.col("example_no").cast("long").alias("example_no"),
-            F.concat("e.context", "e.head", "e.body", F.lit(END)).alias("formatted"),
-            (F.length("e.context") + F.length("e.head")).cast("long").alias("loss_start"),
-            F.when(F.col("e.trainable"), F.length("e.body")).otherwise(0).cast("long").alias("loss_chars"),
-            F.col("e.trainable").alias("trainable"),
-        )
+    # the places that end an example are exploded before any context is built, so one row holds one context at a time
+    told = turns.groupBy("conv_id").agg(segments.alias("segments")).select("conv_id", "segments", F.size("segments").alias("n"))
+    ends = F.filter(F.sequence(F.lit(0), F.col("n") - 1), lambda i: (F.get("segments", i)["role"] == reply_role) | (i == F.col("n") - 1))
+    asked = told.select("conv_id", "segments", F.posexplode(ends).alias("example_no", "at"))
+    context = F.array_join(F.transform(F.slice("segments", F.lit(1), F.col("at")), lambda s: F.concat(s["head"], s["body"], F.lit(END))), "")
+    built = asked.select("conv_id", "example_no", F.get("segments", F.col("at")).alias("last"), context.alias("context"))
+    return built.select(
+        "conv_id",
+        F.col("example_no").cast("long").alias("example_no"),
+        F.concat("context", "last.head", "last.body", F.lit(END)).alias("formatted"),
+        (F.length("context") + F.length("last.head")).cast("long").alias("loss_start"),
+        F.when(F.col("last.role") == reply_role, F.length("last.body")).otherwise(0).cast("long").alias("loss_chars"),
+        (F.col("last.role") == reply_role).alias("trainable"),
     )
 
 

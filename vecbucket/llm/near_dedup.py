@@ -28,7 +28,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from vecbucket.llm.common import drop_paths, fresh_path, materialise, materialise_at, split_join, table
+from vecbucket.llm.common import drop_paths, free_names, fresh_path, materialise, materialise_at, split_join, table
 from vecbucket.llm.graph import components
 from vecbucket.llm.shingles import bucket_keys, shingle_set, signature
 
@@ -163,16 +163,17 @@ def keep_one(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", params
     Where doc_id names every row, classes of documents are classes of rows. Else each row first gets a number of its own, in
     a written copy of the table, so that repeated rows and rows without doc_id are compared like all others.
     """
-    if docs.groupBy(doc_id).agg(F.count("*").alias("_n")).where(F.col(doc_id).isNull() | (F.col("_n") > 1)).isEmpty():
+    n, row = free_names(docs, "_n", "_row")
+    if docs.groupBy(doc_id).agg(F.count("*").alias(n)).where(F.col(doc_id).isNull() | (F.col(n) > 1)).isEmpty():
         gone = classes(docs, doc_id, text, params).where("NOT kept").select(F.col("doc_id").alias(doc_id)).distinct()
         return docs.join(gone, doc_id, "left_anti")
-    numbered = materialise(docs.withColumn("_row", F.monotonically_increasing_id()), "numbered")
-    placed = classes(numbered, "_row", text, params).select(F.col("doc_id").alias("_row"), F.col("component_id").alias("_class"))
-    order = F.struct(F.col(doc_id).isNull().alias("none"), F.col(doc_id).alias("id"), F.col("_row").alias("row"))
-    ranked = placed.join(numbered.select("_row", order.alias("_order")), "_row").select("_row", "_class", "_order")
-    least = ranked.groupBy("_class").agg(F.min("_order").alias("_least"))
-    gone = split_join(ranked.select("_row", "_class"), least, ["_class"]).where("_row <> _least.row").select("_row")
-    return numbered.join(gone, "_row", "left_anti").select(docs.columns)
+    numbered = materialise(docs.withColumn(row, F.monotonically_increasing_id()), "numbered")
+    placed = classes(numbered, row, text, params).select(F.col("doc_id").alias(row), F.col("component_id").alias("class"))
+    order = F.struct(F.col(doc_id).isNull().alias("none"), F.col(doc_id).alias("id"), F.col(row).alias("row"))
+    ranked = placed.join(numbered.select(row, order.alias("place")), row).select(row, "class", "place")
+    least = ranked.groupBy("class").agg(F.min("place").alias("least"))
+    gone = split_join(ranked.select(row, "class"), least, ["class"]).where(F.col(row) != F.col("least.row")).select(row)
+    return numbered.join(gone, row, "left_anti").select(docs.columns)
 
 
 def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -14,6 +14,9 @@ document and run with the same key, however they are punctuated. What fails its
 | social security number | its number ranges | all valid numbers |
 | date | calendar, 1900-2099 | the 73049 days of those years |
 
+The key is read from the file that the setting `spark.vecbucket.pii.keyFile` names. The key in this module is for tests: a Feistel
+permutation is reversed by whoever has its key.
+
 Defined results: null text stays null and has no finds; empty text stays empty; repeated rows get the same pseudonyms; an
 empty table gives an empty result; extra columns are passed through, replaced where they clash with an added column.
 """
@@ -23,10 +26,13 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from vecbucket.llm.common import let, table
+from vecbucket.llm.common import free_names, let, table
 
 ROUNDS = 10
+#: For tests and for data without secrets only: whoever reads this file can reverse its pseudonyms.
 DEFAULT_KEY = "vecbucket-demonstration-key"
+#: The session setting that names a file with the key, on storage that the driver can read.
+KEY_SETTING = "spark.vecbucket.pii.keyFile"
 
 # Patterns by kind, tried in this order at each position.
 PATTERNS = {
@@ -260,28 +266,41 @@ def pseudonym(m: Column, key: str) -> Column:
     )
 
 
-def pseudonymise(df: DataFrame, text: str = "text", key: str = DEFAULT_KEY) -> DataFrame:
-    """Replace personal data in `text`; add n_found (matches) and n_replaced (matches that were validated)."""
-    found = F.regexp_extract_all(F.col(text), F.lit(ANY), F.lit(0))
+def key_of(spark: SparkSession) -> str:
+    """The key in the file that the session names; without that setting the published test key, which protects nobody."""
+    path = spark.conf.get(KEY_SETTING, None) or spark.sparkContext.getConf().get(KEY_SETTING)
+    if not path:
+        return DEFAULT_KEY
+    lines = [r.value for r in spark.read.text(path).take(1)]
+    if not lines or len(lines[0].strip()) < 16:
+        raise ValueError(f"{KEY_SETTING} must name a file whose first line is a key of 16 characters or more")
+    return lines[0].strip()
+
+
+def pseudonymise(df: DataFrame, text: str = "text", key: str | None = None, n_found: str = "n_found", n_replaced: str = "n_replaced") -> DataFrame:
+    """Replace personal data in `text`; add n_found (matches) and n_replaced (matches that were validated). Without a key, key_of()."""
+    key = key_of(df.sparkSession) if key is None else key
+    base = df.drop(*[c for c in (n_found, n_replaced) if c != text])
+    found, made, n = free_names(base, "_found", "_made", "_n")
+    none = F.col(text).isNull()
+    joined = F.array_join(F.zip_with(F.split(F.col(text), ANY, -1), F.col(made), lambda gap, m: F.concat(gap, F.coalesce(m, F.lit("")))), "")
     return (
-        df.drop(*[c for c in ("n_found", "n_replaced") if c != text])
-        .withColumn("_found", found)
-        .withColumn("_made", F.transform("_found", lambda m: pseudonym(m, key)))
-        .withColumn("n_found", F.coalesce(F.size("_found"), F.lit(0)).cast("long"))
-        .withColumn("n_found", F.when(F.col(text).isNull(), 0).otherwise(F.col("n_found")).cast("long"))
-        .withColumn(
-            "n_replaced",
-            F.when(F.col(text).isNull(), 0).otherwise(F.size(F.filter(F.zip_with("_found", "_made", lambda a, b: a != b), lambda x: x))).cast("long"),
-        )
-        .withColumn(
-            text,
-            F.when(F.size("_found") == 0, F.col(text)).otherwise(
-                F.array_join(F.zip_with(F.split(F.col(text), ANY, -1), F.col("_made"), lambda gap, made: F.concat(gap, F.coalesce(made, F.lit("")))), "")
-            ),
-        )
-        .drop("_found", "_made")
+        base.withColumn(found, F.regexp_extract_all(F.col(text), F.lit(ANY), F.lit(0)))
+        .withColumn(made, F.transform(found, lambda m: pseudonym(m, key)))
+        .withColumn(n, F.when(none, 0).otherwise(F.size(F.filter(F.zip_with(found, made, lambda a, b: a != b), lambda x: x))).cast("long"))
+        .withColumn(text, F.when(F.size(found) == 0, F.col(text)).otherwise(joined))
+        .withColumn(n_found, F.when(none, 0).otherwise(F.coalesce(F.size(found), F.lit(0))).cast("long"))
+        .withColumnRenamed(n, n_replaced)
+        .drop(found, made)
     )
 
 
+def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents with pseudonyms in their texts; all other columns but n_chars, the text's length, are passed through."""
+    names = free_names(docs, "n_found", "n_replaced")
+    out = pseudonymise(docs, n_found=names[0], n_replaced=names[1])
+    return out.withColumn("n_chars", F.length("text").cast(docs.schema["n_chars"].dataType)).select(docs.columns)
+
+
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pseudonymise(table(spark, sf_dir, "documents").select("doc_id", "text"))
