@@ -239,24 +239,30 @@ class FingerprintIndex:
         if len(self.runs()) >= self.params.max_runs:
             self.compact()
         spark, base, runs = self.spark, self.version(), self.runs()
-        history = self.entries(runs)
-        path = fresh_path(spark, "places")
-        places = materialise_at(block_places(docs, text, self.params), path)
-        found = places.groupBy("fp", "block").agg(F.count("*").alias("n"), F.min(F.struct(*_AT)).alias("one"))
-        run = self._write_run(found.select("fp", "block", "n", *[f"one.{c}" for c in _AT]))
-        new = self.entries([run])
-        before = history.select("fp", "block", F.col("n").alias("n_old"), F.struct(*_AT).alias("old"))
-        met = materialise_at(new.join(before.hint("merge"), ["fp", "block"], "left"), path + "-met")
+        history, path = self.entries(runs), fresh_path(spark, "absorb")
+        kept = iter(f"{path}-{i}" for i in range(9))
+        every = materialise_at(block_places(docs, text, self.params), next(kept))
+        known = history.groupBy("fp").agg(F.lit(True).alias("old")).hint("merge")
+        counted = every.groupBy("fp").agg(F.count("*").alias("n")).join(known, "fp", "left")
+        shared = materialise_at(counted.where("n > 1 OR old").select("fp", "old"), next(kept))
+        # a fingerprint seen once, here and ever, goes to the run as it is; all else is about the others
+        places = materialise_at(split_join(every, shared.select("fp", F.lit(True).alias("again")), ["fp"], "left"), next(kept))
+        again = places.where("again")
+        found = again.groupBy("fp", "block").agg(F.count("*").alias("n"), F.min(F.struct(*_AT)).alias("one"))
+        found = materialise_at(found.select("fp", "block", "n", *[f"one.{c}" for c in _AT]), next(kept))
+        run = self._write_run(places.where("again IS NULL").withColumn("n", F.lit(1).cast("long")).select(_ENTRIES.names).unionAll(found))
+        before = materialise_at(split_join(history, shared.where("old").select("fp"), ["fp"]), next(kept))
+        old = before.select("fp", "block", F.col("n").alias("n_old"), F.struct(*_AT).alias("old"))
+        met = materialise_at(found.join(old.hint("merge"), ["fp", "block"], "left"), next(kept))
         twice = met.where("n > 1 OR n_old IS NOT NULL").select("fp", "block")
-        whole = split_join(places, twice, ["fp", "block"]).select(*_AT).unionAll(met.where("n_old = 1").select(*[f"old.{c}" for c in _AT]))
+        whole = split_join(again, twice, ["fp", "block"]).select(*_AT).unionAll(met.where("n_old = 1").select(*[f"old.{c}" for c in _AT]))
         fresh = met.where("n_old IS NULL")
-        kinds = fresh.groupBy("fp").agg(F.count("*").alias("k")).join(history.groupBy("fp").agg(F.count("*").alias("k_old")).hint("merge"), "fp", "left")
-        shared = materialise_at(kinds.where("k + coalesce(k_old, 0) > 1").select("fp", F.coalesce("k_old", F.lit(0)).alias("k_old")), path + "-shared")
-        asked = split_join(fresh, shared.select("fp"), ["fp"]).select(*_AT, "fp", (F.col("n") == 1).alias("single"))
-        asked_old = split_join(history, shared.where("k_old > 0").select("fp"), ["fp"]).select(*_AT, "fp", (F.col("n") == 1).alias("single"))
-        out = materialise(whole.distinct(), "whole"), materialise(asked.unionAll(asked_old), "asked")
+        kinds = fresh.groupBy("fp").agg(F.count("*").alias("k")).join(before.groupBy("fp").agg(F.count("*").alias("k_old")), "fp", "left")
+        many = kinds.where("k + coalesce(k_old, 0) > 1").select("fp")
+        asked = [split_join(x, many, ["fp"]).select(*_AT, "fp", (F.col("n") == 1).alias("single")) for x in (fresh, before)]
+        out = materialise(whole.distinct(), "whole"), materialise(asked[0].unionAll(asked[1]), "asked")
         self._publish(base, [*runs, run])
-        drop_paths(spark, [path, path + "-met", path + "-shared"])
+        drop_paths(spark, [f"{path}-{i}" for i in range(6)])
         return out
 
     def compact(self) -> None:
