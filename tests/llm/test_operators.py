@@ -261,6 +261,57 @@ def test_held_out_accuracy_and_edge_cases(spark):
     assert quality_model.filter_good(odd, labels.where("false")).count() == 4
 
 
+def plain_passage(words, params):
+    """The features of one passage, word by word."""
+    n, out = len(words), np.zeros(quality_model.N_STATS + params.hashed)
+    if not n:
+        return out
+    sizes = np.array([len(w) for w in words])
+    kinds = quality_model._KIND[np.frombuffer(b"".join(words), np.uint8)]
+    out[:8] = [np.sum(kinds == k) / sizes.sum() for k in range(1, 9)]
+    out[8:10] = sizes.mean() / 10, sizes.std() / 10
+    out[10] = len(set(words)) / n
+    out[11] = sum(a == b for a, b in zip(words, words[1:])) / n
+    out[12] = sum(quality_model._KIND[w[-1]] == 4 for w in words) / n
+    out[13] = sum(quality_model._KIND[w[0]] == 2 for w in words) / n
+    out[14] = sum(quality_model._KIND[w[-1]] == 6 for w in words) / n
+    out[15:18] = np.sum(sizes == 1) / n, n / params.passage_words, sum(w[i : i + 2] == b"!!" for w in words for i in range(len(w))) / n
+    for w in words:
+        h = 0
+        for i, byte in enumerate(w):
+            h += (byte + 1) * pow(quality_model._BASE, i, 1 << 64)
+        h %= 1 << 64
+        for shift, times in ((30, int(quality_model._MIX1)), (27, int(quality_model._MIX2))):
+            h = (h ^ (h >> shift)) * times % (1 << 64)
+        out[quality_model.N_STATS + (h ^ (h >> 31)) % params.hashed] += 1 / n
+    return out
+
+
+def test_query_scores_against_a_plain_forward_pass(spark):
+    params = quality_model.MilParams()
+    d = spark.read.parquet(f"{SMALL}/documents.parquet")
+    m = quality_model.train(d, spark.read.parquet(f"{SMALL}/labels.parquet"), params)
+    got = {r.doc_id: r for r in quality_model.query(spark, SMALL).collect()}
+    texts = {r.doc_id: (r.text or "").encode() for r in d.collect()}
+    assert got.keys() == texts.keys()
+    for key in sorted(texts)[:60]:
+        words = texts[key].split()
+        bag = [plain_passage(words[i : i + 64], params) for i in range(0, len(words), 64)] or [plain_passage([], params)]
+        h = [np.tanh((x - m["mean"]) / m["scale"] @ m["W"] + m["b"]) for x in bag]
+        pull = np.array([np.tanh(v @ m["V"]) * (1 / (1 + np.exp(-(v @ m["U"])))) @ m["w"] for v in h])
+        weight = np.exp(pull - pull.max()) / np.exp(pull - pull.max()).sum()
+        want = 1 / (1 + np.exp(-(sum(w * v for w, v in zip(weight, h)) @ m["c"] + m["d"][0])))
+        assert abs(got[key].score - want) < 1e-5 and got[key].predicted == (got[key].score >= 0.7) and got[key].held_out == (zlib.crc32(str(key).encode()) % 4 == 2)
+
+
+def test_pieces_do_not_change_bags():
+    texts = [b"", b"one two  two!!", b" ", b"x " * 500, "é東 ü".encode()]
+    whole, start = quality_model.encode_bags(texts, quality_model.MilParams())
+    for i, t in enumerate(texts):
+        mine = quality_model.encode_bags([t], quality_model.MilParams())[0]
+        assert np.allclose(mine, np.split(whole, start[1:])[i])
+
+
 # 7 licences
 def test_licences(spark):
     mit = "\n".join(["Copyright (c) 2020 A", license_scan.SENTENCES["mit-grant"].replace("to any person", "to any\nperson"), license_scan.SENTENCES["mit-notice"], license_scan.SENTENCES["as-is"].lower(), license_scan.SENTENCES["mit-liability"]])
