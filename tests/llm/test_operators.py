@@ -313,12 +313,56 @@ def test_pieces_do_not_change_bags():
 
 
 # 7 licences
+def wrapped(text, n):
+    words = text.split()
+    return "\n * ".join(" ".join(words[i : i + n]) for i in range(0, len(words), n))
+
+
 def test_licences(spark):
-    mit = "\n".join(["Copyright (c) 2020 A", license_scan.SENTENCES["mit-grant"].replace("to any person", "to any\nperson"), license_scan.SENTENCES["mit-notice"], license_scan.SENTENCES["as-is"].lower(), license_scan.SENTENCES["mit-liability"]])
-    texts = [mit, "Some words.\nReleased under the MIT License.\nMore.", "x. SPDX-License-Identifier: Apache-2.0", None, "", "a licence is a thing", license_scan.SENTENCES["mit-notice"], "Licensed under CC BY-NC 4.0. Licensed under CC BY-NC 4.0."]
-    got = {r.doc_id: r for r in license_scan.scan(docs(spark, texts)).collect()}
-    assert [[(m.license, m.kind) for m in got[i].matches] for i in range(8)] == [[("MIT", "text")], [("MIT", "reference")], [("Apache-2.0", "reference")], [], [], [], [], [("CC-BY-NC-4.0", "reference")] * 2]
+    known = license_scan.SENTENCES
+    mit = "\n".join(["Copyright (c) 2020 A", wrapped(known["mit-grant"], 4), known["mit-notice"], known["as-is"].lower(), known["mit-liability"]])
+    texts = [mit, "Some words.\nReleased under the MIT License.\nMore.", "x. SPDX-License-Identifier: Apache-2.0", None, "", "a licence is a thing", known["mit-notice"], "Licensed under CC BY-NC 4.0. Licensed under CC BY-NC 4.0."]
+    texts += ["Licensed under the Apache License 2.0", "Released under MIT licence", "This code is licensed under the MIT license.", "x " * 40000 + "\n" + wrapped(known["mpl-head"] + " " + known["mpl-copy"], 5), mit]
+    got = {r.doc_id: r for r in license_scan.scan(docs(spark, texts).withColumn("matches", F.lit("mine"))).collect()}
+    want = [[("MIT", "text")], [("MIT", "reference")], [("Apache-2.0", "reference")], [], [], [], [], [("CC-BY-NC-4.0", "reference")] * 2]
+    want += [[("Apache-2.0", "reference")], [("MIT", "reference")], [("MIT", "reference")], [("MPL-2.0", "notice")], [("MIT", "text")]]
+    assert [[(m.license, m.kind) for m in got[i].matches] for i in range(len(texts))] == want
     assert texts[1][got[1].matches[0].start : got[1].matches[0].end] == "Released under the MIT License."
+    assert len(license_scan.known()) + len(license_scan._names()) >= 150 and len({r[0] for r in license_scan.rules()}) >= 40
+
+
+def test_every_known_sentence_is_recognised():
+    for sentence, key in license_scan.known().items():
+        assert [f[0] for f in license_scan.recognise(sentence)] == [key]
+    rng = random.Random(2)
+    for key, names in license_scan._names().items():
+        for name in names:
+            assert [f[0] for f in license_scan.recognise(f"{rng.choice(license_scan.beginnings())} {name}.")] == [f"ref:{key}"]
+    for key, text in license_scan.SENTENCES.items():
+        for n in (3, 7):
+            assert [f[0] for f in license_scan.recognise(f"Some words.\n{wrapped(text, n)}\n\nOthers.")] == [key]
+
+
+@pytest.mark.parametrize("seed", range(5))
+def test_rules_against_brute_force(seed):
+    from itertools import combinations
+
+    rng = random.Random(seed)
+    for _ in range(60):
+        pool = rng.sample(sorted({k for _, _, r in license_scan.rules() for k in r if len(r) > 1}), 3)
+        pool += [k for _, _, r in rng.sample([r for r in license_scan.rules() if len(r[2]) > 1 and len(r[2]) < 5], 2) for k in r]
+        keys = [rng.choice(pool) for _ in range(rng.randint(0, 11))]
+        found = [(k, i, i + 1) for i, k in enumerate(keys)]
+        used, want = set(), []
+        for licence, kind, rule in license_scan.rules():
+            while True:
+                fits = [c for c in combinations([i for i in range(len(keys)) if i not in used], len(rule)) if all(keys[i] == k for i, k in zip(c, rule))]
+                if not fits:
+                    break
+                best = min(fits, key=lambda c: (c[-1], [-i for i in c[-2::-1]]))
+                used.update(best)
+                want.append((licence, kind, best[0], best[-1] + 1))
+        assert license_scan.match_rules(found) == sorted(want, key=lambda x: (x[2], x[3], x[0]))
 
 
 def test_licence_lines_of_the_documents(spark):
