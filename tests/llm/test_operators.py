@@ -376,15 +376,43 @@ def test_licence_lines_of_the_documents(spark):
 def test_va_search_against_brute_force(spark):
     rng = np.random.default_rng(3)
     data = [(i, (rng.integers(-3, 3, 6) / 4).tolist()) for i in range(230)]
-    data += [(300, None), (350, [float("nan")] * 6), (400, [0.5, None, 0.0, 0.0, 0.0, 0.0]), (450, [float("inf")] * 6), (500, [1.0]), (550, [0.25, 0.5]), (None, [0.0] * 6), (100, data[3][1])]
+    data += [(300, None), (350, [float("nan")] * 6), (400, [0.5, None, 0.0, 0.0, 0.0, 0.0]), (450, [float("inf")] * 6), (500, [1.0]), (550, [0.25, 0.5]), (None, [0.0] * 6), (100, data[3][1]), (7, data[7][1]), (7, data[7][1]), (600, [2.0**40] * 6), (601, [-(2.0**40)] * 6)]
     df = spark.createDataFrame(data, "vec_id long, embedding array<double>")
-    got = va_search.search(df, F.col("vec_id") % 50 == 0, params=va_search.VaParams(vectors_per_block=37, queries_per_block=3, chunk=4, cells=4)).collect()
-    good = [(i, np.floor(256 * np.array(v)).astype(int)) for i, v in data if i is not None and v is not None and all(x is not None and np.isfinite(x) for x in v)]
+    got = va_search.search(df, F.col("vec_id") % 50 == 0, params=va_search.VaParams(vectors_per_block=37, queries_per_block=3, cells=4)).collect()
+    good = [(i, [int(np.floor(256 * x)) for x in v]) for i, v in data if i is not None and v is not None and all(x is not None and np.isfinite(x) for x in v)]
     want = []
     for qid, q in [g for g in good if g[0] % 50 == 0]:
-        ranked = sorted(((-int(q @ v), i) for i, v in good if i != qid and len(v) == len(q)))[:5]
+        ranked = sorted(((-sum(a * b for a, b in zip(q, v)), i) for i, v in good if i != qid and len(v) == len(q)))[:5]
         want += [(qid, s, i) for s, i in ranked]
-    assert {(r.query_id, -r.score, r.vec_id) for r in got} == {w for w in want}
+    assert sorted((r.query_id, -r.score, r.vec_id) for r in got) == sorted(want)
+
+
+def test_exact_vectors_are_joined_where_they_lie(spark):
+    df = spark.createDataFrame([(i, [float(i % 7), 1.0]) for i in range(400)], "vec_id long, embedding array<double>")
+    whole = va_search.whole_vectors(df, "vec_id", "embedding")
+    exact = spark.table(va_search.write_exact(whole))
+    pairs = spark.createDataFrame([(1, 2, 3, 4)], "query_id long, probe long, id long, h long")
+    plan = va_search.exact_scores(pairs, exact, whole)._jdf.queryExecution().executedPlan().toString()
+    lines = plan[plan.index("== Initial Plan ==") if "== Initial Plan ==" in plan else 0 :].splitlines()
+    at = next(i for i, x in enumerate(lines) if "FileScan parquet" in x and "Bucketed: true" in x)
+    depth = [len(x) - len(x.lstrip(" :+-*|()0123456789")) for x in lines]
+    above, low = [], depth[at]
+    for x, d in zip(lines[at::-1], depth[at::-1]):
+        if d < low:
+            above.append(x)
+            low = d
+    joined = next(i for i, x in enumerate(above) if "SortMergeJoin [id" in x)
+    assert not any("Exchange" in x for x in above[:joined])
+
+
+def test_bounds_hold():
+    rng = np.random.default_rng(4)
+    for size in (3, 10**9):
+        x, q = (rng.integers(-size, size + 1, (n, 8)) for n in (50, 20))
+        cell, low, width = va_search.approximate(x, 16)
+        lower, upper = va_search.bounds(q, cell, low, width)
+        score = q.astype(object) @ x.T.astype(object)
+        assert all(a <= s <= b for a, s, b in zip(lower.ravel().tolist(), score.ravel().tolist(), upper.ravel().tolist()))
 
 
 # 9 near-dedup
