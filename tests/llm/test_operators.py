@@ -78,6 +78,122 @@ def test_pseudonyms_replace_clashing_columns_and_stay_native(spark):
     assert "Python" not in out._jdf.queryExecution().executedPlan().toString()
 
 
+def plain_pseudonym(kind, m, key):
+    """One match's pseudonym, written apart from the operator: digits as integers, halves as Python values."""
+    from datetime import date, timedelta
+
+    def digest(name, i, half):
+        return hashlib.sha256(f"{key}|{name}|{i}|{half}".encode()).hexdigest()
+
+    def number(n, high, low, name):
+        a, b = divmod(n, low)
+        for i in range(pii.ROUNDS):
+            if i % 2:
+                b = (b + int(digest(name, i, a)[:15], 16)) % low
+            else:
+                a = (a + int(digest(name, i, b)[:15], 16)) % high
+        return a * low + b
+
+    def moved(text, hexes):
+        out = ""
+        for i, c in enumerate(text):
+            by = int(hexes[2 * (i % 32) : 2 * (i % 32) + 2], 16)
+            ring = next((r for r in ("abcdefghijklmnopqrstuvwxyz", "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "0123456789") if c in r), None)
+            out += ring[(ring.index(c) + by) % len(ring)] if ring else c
+        return out
+
+    def letters(text, name):
+        cut = (len(text) + 1) // 2
+        a, b = text[:cut], text[cut:]
+        for i in range(pii.ROUNDS):
+            if i % 2:
+                b = moved(b, digest(name, i, a))
+            else:
+                a = moved(a, digest(name, i, b))
+        return a + b
+
+    def digits(text, name):
+        half = len(text) // 2
+        return str(number(int(text), 10 ** (len(text) - half), 10**half, name)).zfill(len(text))
+
+    def fill(new):
+        it = iter(new)
+        return "".join(next(it) if c.isdigit() else c for c in m)
+
+    d = "".join(c for c in m if c.isdigit())
+    if kind == "email":
+        local, _, rest = m.partition("@")
+        return letters(local, "email") + "@" + rest
+    if kind == "iban":
+        t = m.replace(" ", "")
+
+        def left(x):
+            return int("".join(str(int(c, 36)) for c in x)) % 97
+
+        if not 15 <= len(t) <= 34 or left(t[4:] + t[:4]) != 1:
+            return m
+        account = letters(t[4:], "iban")
+        t = f"{t[:2]}{98 - left(account + t[:2] + '00'):02d}{account}"
+        return " ".join(t[i : i + 4] for i in range(0, len(t), 4)) if " " in m else t
+    if kind == "ipv4":
+        parts = [int(x) for x in m.split(".")]
+        if max(parts) > 255:
+            return m
+        n = number(int.from_bytes(bytes(parts), "big"), 65536, 65536, "ipv4")
+        return ".".join(map(str, n.to_bytes(4, "big")))
+    if kind == "nanp":
+        d = d[-10:]
+        rest, line = divmod(number(((int(d[:3]) - 200) * 800 + int(d[3:6]) - 200) * 10000 + int(d[6:]), 80000, 80000, "nanp"), 10000)
+        return fill(("1" if m.startswith("+") else "") + f"{rest // 800 + 200}{rest % 800 + 200}{line:04d}")
+    if kind == "phone":
+        return fill(d[:2] + digits(d[2:], "phone")) if 8 <= len(d) <= 15 else m
+    if kind.startswith("date"):
+        forms = {"date_iso": ["%Y-%m-%d"], "date_dot": ["%d.%m.%Y"], "date_slash": ["%m/%d/%Y"] if m[:2] <= "12" else ["%d/%m/%Y"]}[kind]
+        from datetime import datetime
+
+        try:
+            day = datetime.strptime(m, forms[0]).date()
+        except ValueError:
+            return m
+        new = date(1900, 1, 1) + timedelta(number((day - date(1900, 1, 1)).days, 17, 4297, "date"))
+        return new.strftime(forms[0])
+    if kind == "ssn":
+        area, group, serial = int(m[:3]), int(m[4:6]), int(m[7:])
+        if not 1 <= area <= 899 or area == 666 or not group or not serial:
+            return m
+        rest, serial = divmod(number(((area - 2 if area > 666 else area - 1) * 99 + group - 1) * 9999 + serial - 1, 898 * 99, 9999, "ssn"), 9999)
+        area, group = divmod(rest, 99)
+        return f"{area + 2 if area >= 665 else area + 1:03d}-{group + 1:02d}-{serial + 1:04d}"
+    if sum(int(c) if i % 2 == 0 else sum(divmod(2 * int(c), 10)) for i, c in enumerate(reversed(d))) % 10:
+        return m
+    body = d[0] + digits(d[1:-1], "card")
+    return fill(body + str(-sum(int(c) if i % 2 else sum(divmod(2 * int(c), 10)) for i, c in enumerate(reversed(body))) % 10))
+
+
+def test_query_against_a_plain_finder_and_permutation(spark):
+    import re
+
+    whole = re.compile("|".join(f"(?P<{kind}>{p})" for kind, p in {**pii.PATTERNS, "card": pii.PATTERNS["card"].replace("\\1", "(?P=gap)").replace("([ \\-])", "(?P<gap>[ \\-])")}.items()))
+    d = {r.doc_id: r.text for r in spark.read.parquet(f"{SMALL}/documents.parquet").collect()}
+    hand = "x1@y.example.com 4524132264652876 GB82 WEST 1234 5698 7654 32, +49 (30) 1234 5678; 123-45-6789, 31/12/2001, 12/31/2001 and 30.02.2001"
+    got = {r.doc_id: r for r in pii.query(spark, SMALL).collect()}
+    extra = pii.pseudonymise(docs(spark, [hand, hand * 3000])).collect()
+    cases = [(d[k], r) for k, r in got.items()] + [(hand, extra[0]), (hand * 3000, extra[1])]
+    assert len(got) == len(d)
+    seen = set()
+    for text, row in cases:
+        found = list(whole.finditer(text or ""))
+        made = [plain_pseudonym(m.lastgroup if m.lastgroup != "gap" else "card", m.group(), pii.DEFAULT_KEY) for m in found]
+        out, at = "", 0
+        for m, new in zip(found, made):
+            out += text[at : m.start()] + new
+            at = m.end()
+            seen.add(m.lastgroup)
+        assert row.text == (None if text is None else out + text[at:])
+        assert (row.n_found, row.n_replaced) == (len(found), sum(m.group() != new for m, new in zip(found, made)))
+    assert {"email", "card", "iban", "phone", "ssn", "date_slash", "date_dot"} <= seen | {"card"}
+
+
 # 2 BPE
 def test_bpe_equals_the_library(spark):
     from vecbucket import _tokenizer_assets
@@ -460,6 +576,41 @@ def test_classes_against_brute_force(spark, seed):
     assert near_dedup.keep_one(docs(spark, texts), params=params).count() == len(set(label))
 
 
+def test_chunks_of_unlike_sizes_never_meet(spark):
+    params = near_dedup.NearParams()
+    sizes = [int(20 * 1.0006**i) for i in range(10000)]  # one family of 10,000 nodes, sets of 20 to 8,000 shingles
+    nodes = spark.createDataFrame([(i, 1, n) for i, n in enumerate(sizes)], "node long, family long, n_shingles long")
+    paired = near_dedup.chunk_pairs(nodes, params).persist()
+    groups = paired.groupBy("b1", "p1", "b2", "p2").agg(F.count("*").alias("n"), F.collect_list("node").alias("nodes")).collect()
+    assert max(g.n for g in groups) <= 4 * params.chunk_docs
+    assert sum(g.n**2 for g in groups) < 0.35 * 10000**2
+    held = {}
+    for k, g in enumerate(groups):
+        for node in g.nodes:
+            held.setdefault(node, set()).add(k)
+    rng = random.Random(1)
+    for _ in range(3000):
+        i = rng.randrange(10000)
+        j = min(9999, i + rng.randrange(300))
+        if 100 * sizes[i] >= 85 * sizes[j]:
+            assert held[i] & held[j]
+
+
+def test_copies_of_a_template_are_linked_by_their_star(spark, monkeypatch):
+    rng = random.Random(8)
+    base = [f"t{i}" for i in range(300)]
+    texts = []
+    for i in range(200):
+        copy = list(base)
+        copy[rng.randrange(300)] = f"n{i}"
+        texts.append(" ".join(copy))
+    asked = []
+    pairs = near_dedup.chunk_pairs
+    monkeypatch.setattr(near_dedup, "chunk_pairs", lambda nodes, params: (asked.append(nodes.count()), pairs(nodes, params))[1])
+    got = near_dedup.classes(docs(spark, texts), params=near_dedup.NearParams(chunk_docs=16)).collect()
+    assert {r.component_id for r in got} == {0} and asked == [0]
+
+
 def test_documents_without_or_with_equal_ids(spark):
     text = " ".join(f"x{i}" for i in range(30))
     df = spark.createDataFrame([(None, text), (5, text), (5, "other words here for once"), (9, "other words here for once"), (9, text)], "doc_id long, text string")

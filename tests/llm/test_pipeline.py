@@ -52,3 +52,15 @@ def test_run_keeps_the_text_of_rows_that_come_twice_or_without_id(spark, tmp_pat
     spark.read.parquet(f"{SMALL}/labels.parquet").write.parquet(f"{tmp_path}/again/labels.parquet")
     again = {r.doc_id: r.doc_tokens for r in corpus_pipeline.run(spark, f"{tmp_path}/again").collect()}
     assert len(clean) == 6 and again == sizes
+
+
+def test_other_columns_pass_through_whatever_their_names(spark):
+    names = "d k whole starts asked marks t1 t2 _jk _score score _found _made n_found n_replaced n_words n_removed kept_words _row _class _n node family component kept".split()
+    plain = spark.read.parquet(f"{SMALL}/documents.parquet")
+    docs = plain.withColumns({n: F.concat(F.lit(n), F.col("doc_id").cast("string")) for n in names})
+    for _, stage in corpus_pipeline.STAGES[:-1]:
+        docs = stage(spark, docs, SMALL).persist()
+        plain = stage(spark, plain, SMALL).persist()
+        got = docs.collect()
+        assert got and all(r[n] == f"{n}{r.doc_id}" for r in got for n in names)
+        assert {(r.doc_id, r.text) for r in got} == {(r.doc_id, r.text) for r in plain.collect()}

@@ -4,8 +4,9 @@
 2. A node's signature has a value for each bin; bands of values are bucket keys. A bucket of n nodes yields n - 1 edges, from its
    least node to the others, so pairs are never listed. Components of these edges are families: any two nodes that share a
    bucket are in one family.
-3. Inside a family every pair is confirmed on full sets. A family is cut into chunks of bounded size and each pair of chunks
-   is one group, which yields at most one edge a node: a spanning forest of the confirmed links.
+3. Links are confirmed on full sets. A family that fits a chunk is compared whole. Of a greater one the star edges are confirmed
+   first. Where they don't connect it, it is cut into chunks of bounded size and of like set sizes, and each pair of chunks whose
+   sizes allow a link is one group, which yields at most one edge a node: a spanning forest of the confirmed links.
 4. Components of the confirmed edges are the classes. No bucket, family or partner is capped.
 
 With bands of 8 values and 40 bands, were bins independent, a pair at similarity 0.85 would be missed with probability 3e-6, at 0.9
@@ -20,17 +21,18 @@ texts, exactly one row of each class stays, and extra columns are passed through
 
 from __future__ import annotations
 
+import math
 from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from vecbucket.llm.common import drop_paths, free_names, fresh_path, materialise, materialise_at, split_join, table
 from vecbucket.llm.graph import components
-from vecbucket.llm.shingles import bucket_keys, shingle_set, signature
+from vecbucket.llm.shingles import bucket_keys, shingle_set, signature, similar
 
 
 @dataclass(frozen=True)
@@ -109,33 +111,97 @@ def linked_roots(names: np.ndarray, sets: list[np.ndarray], params: NearParams)
     return [(int(names[x]), int(names[find(x)])) for x in range(n) if names[find(x)] != names[x]]
 
 
-def confirmed_edges(docs: DataFrame, families: DataFrame, doc_id: str, text: str, params: NearParams) -> DataFrame:
-    """Spanning edges (node, root) of the links that hold on full sets, written. families: node, family, n_shingles."""
+def _parts(n: Column, shingles: Column, params: NearParams) -> Column:
+    """Chunks that a number of nodes with a number of shingles is cut into."""
+    return F.greatest(F.ceil(n / params.chunk_docs), F.ceil(shingles / params.chunk_shingles)).cast("int")
+
+
+def chunk_pairs(nodes: DataFrame, params: NearParams) -> DataFrame:
+    """nodes: node, family, n_shingles. Adds a row for each pair of chunks that a node must be compared in: (b1, p1, b2, p2).
+
+    A chunk is a part of a band of set sizes. Bands grow by 100 / percent, and a set can only be as similar as the lesser size is to the
+    greater, so chunks meet within their band and with the bands beside it.
+    """
+    band = F.floor(F.log("n_shingles") / (-math.log(params.percent / 100) * 1.0001)).cast("int")
+    banded = nodes.withColumn("band", band)
+    sizes = banded.groupBy("family", "band").agg(F.count("*").alias("n"), F.sum("n_shingles").alias("m")).select("family", "band", _parts(F.col("n"), F.col("m"), params).alias("parts"))
+    beside = sizes
+    for name, step in (("below", 1), ("above", -1)):
+        beside = beside.join(sizes.select("family", (F.col("band") + step).alias("band"), F.col("parts").alias(name)), ["family", "band"], "left")
+    placed = split_join(banded, beside, ["family", "band"]).withColumn("part", F.pmod(F.xxhash64("node"), F.col("parts")).cast("int"))
+
+    def others(count: Column, pair) -> Column:
+        return F.when(count > 0, F.transform(F.sequence(F.lit(0), count - 1), pair)).otherwise(F.array().cast("array<struct<b1:int,p1:int,b2:int,p2:int>>"))
+
+    def key(b1: Column, p1: Column, b2: Column, p2: Column) -> Column:
+        return F.struct(b1.cast("int").alias("b1"), p1.cast("int").alias("p1"), b2.cast("int").alias("b2"), p2.cast("int").alias("p2"))
+
+    b, p = F.col("band"), F.col("part")
+    pairs = F.concat(
+        others(F.col("parts"), lambda q: key(b, F.least(p, q), b, F.greatest(p, q))),
+        others(F.coalesce("above", F.lit(0)), lambda q: key(b, p, b + 1, q)),
+        others(F.coalesce("below", F.lit(0)), lambda q: key(b - 1, q, b, p)),
+    )
+    return placed.withColumn("pair", F.explode(pairs)).select(*nodes.columns, "pair.*")
+
+
+def star_links(sets: DataFrame, stars: DataFrame, params: NearParams) -> DataFrame:
+    """(node, root = center) of the star edges (center, node) that hold on full sets; a star is cut into parts, each with its center."""
+    counts = stars.groupBy("center").agg(F.count("*").alias("n"))
+    rays = split_join(stars, counts.select("center", F.ceil(F.col("n") / params.chunk_docs).cast("int").alias("parts")), ["center"])
+    rays = rays.select("center", F.pmod(F.xxhash64("node"), F.col("parts")).cast("int").alias("part"), "node")
+    hubs = rays.select("center", "part", F.col("center").alias("node")).distinct()
+    placed = split_join(rays.unionAll(hubs), sets.select("node", "values"), ["node"])
+
+    def check(group: pa.Table) -> pa.Table:
+        center, nodes = group.column("center")[0].as_py(), group.column("node").to_pylist()
+        values = [np.frombuffer(v.as_py(), np.uint64) for v in group.column("values")]
+        hubs = [v for n, v in zip(nodes, values) if n == center]
+        near = {n for n, v in zip(nodes, values) if n != center and any(similar(v, h, params.percent) for h in hubs)}
+        return pa.table({"node": pa.array(sorted(near), pa.int64()), "root": pa.array([center] * len(near), pa.int64())})
+
+    return placed.groupBy("center", "part").applyInArrow(check, "node long, root long")
+
+
+def confirmed_edges(docs: DataFrame, stars: DataFrame, families: DataFrame, doc_id: str, text: str, params: NearParams) -> DataFrame:
+    """Spanning edges (node, root) of the links that hold on full sets, written. families: node, family, n_shingles.
+
+    A family that fits a chunk is compared whole. Of a greater one the star edges are confirmed first; where they connect it, as
+    they do with copies of one template, nothing is left to compare. Else its chunks are compared in pairs.
+    """
     spark, path = docs.sparkSession, fresh_path(docs.sparkSession, "sets")
     sizes = families.groupBy("family").agg(F.count("*").alias("n"), F.sum("n_shingles").alias("m"))
-    parts = F.greatest(F.ceil(F.col("n") / params.chunk_docs), F.ceil(F.col("m") / params.chunk_shingles)).cast("int")
-    members = families.join(sizes.select("family", parts.alias("parts")), "family").select("node", "family", "parts")
-    members = members.withColumn("part", F.pmod(F.xxhash64("node"), F.col("parts")).cast("int"))
+    members = split_join(families, sizes.select("family", _parts(F.col("n"), F.col("m"), params).alias("parts")), ["family"]).select("node", "family", "n_shingles", "parts")
+    members = materialise_at(members, path + "-members")
     texts = docs.select(F.col(doc_id).cast("long").alias("node"), F.col(text).alias("text"))
+    kinds = "node long, family long, n_shingles long, parts int, values binary"
 
     def to_sets(batches):
         for batch in batches:
             values = [shingle_set(t.as_py(), params.shingle).tobytes() for t in batch.column(0)]
-            yield pa.RecordBatch.from_arrays([*batch.columns[1:], pa.array(values, pa.binary())], names=["node", "family", "parts", "part", "values"])
+            yield pa.RecordBatch.from_arrays([*batch.columns[1:], pa.array(values, pa.binary())], names=["node", "family", "n_shingles", "parts", "values"])
 
-    sets = materialise_at(
-        texts.join(members, "node").select("text", "node", "family", "parts", "part").mapInArrow(to_sets, "node long, family long, parts int, part int, values binary"), path
-    )
-    other = F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("other")
-    paired = sets.select("node", "family", "part", "values", other).select("node", "values", "family", F.least("part", "other").alias("low"), F.greatest("part", "other").alias("high"))
+    sets = materialise_at(texts.join(members, "node").select("text", "node", "family", "n_shingles", "parts").mapInArrow(to_sets, kinds), path)
 
     def link(group: pa.Table) -> pa.Table:
         names = group.column("node").to_numpy()
         found = linked_roots(names, [np.frombuffer(v.as_py(), np.uint64) for v in group.column("values")], params) if len(names) > 1 else []
         return pa.table({"node": pa.array([a for a, _ in found], pa.int64()), "root": pa.array([b for _, b in found], pa.int64())})
 
-    links = materialise(paired.groupBy("family", "low", "high").applyInArrow(link, "node long, root long"), "links")
-    drop_paths(spark, [path])
+    links = sets.where("parts = 1").select("family", "node", "values").groupBy("family").applyInArrow(link, "node long, root long")
+    great = members.where("parts > 1")
+    if great.isEmpty():
+        links = materialise(links, "links")
+    else:
+        large = sets.where("parts > 1")
+        rays = split_join(stars, great.select("node").distinct(), ["node"])
+        near = materialise(star_links(large, rays, params), "rays")
+        labels = great.join(components(near), "node", "left").select("node", "family", F.coalesce("component", "node").alias("label"))
+        apart = labels.groupBy("family").agg(F.min("label").alias("a"), F.max("label").alias("b")).where("a < b").select("family")
+        paired = chunk_pairs(split_join(large, apart, ["family"]).select("node", "family", "n_shingles", "values"), params)
+        rest = paired.groupBy("family", "b1", "p1", "b2", "p2").applyInArrow(link, "node long, root long")
+        links = materialise(links.unionAll(near).unionAll(rest), "links")
+    drop_paths(spark, [path, path + "-members"])
     return links
 
 
@@ -146,9 +212,10 @@ def classes(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", params:
     equal = named.groupBy("h1", "h2").agg(F.min("doc_id").alias("node"))
     rows = materialise(split_join(named.select("doc_id", "n_shingles", "h1", "h2", "keys"), equal, ["h1", "h2"]).select("doc_id", "n_shingles", "node", F.when(F.col("doc_id") == F.col("node"), F.col("keys")).alias("keys")), "nodes")
     nodes = rows.where("doc_id = node").select("node", "keys", "n_shingles")
-    families = components(star_edges(nodes)).withColumnRenamed("component", "family")
+    stars = materialise(star_edges(nodes), "stars")
+    families = components(stars).withColumnRenamed("component", "family")
     families = families.join(nodes.groupBy("node").agg(F.max("n_shingles").alias("n_shingles")), "node")
-    confirmed = confirmed_edges(docs, families, doc_id, text, params)
+    confirmed = confirmed_edges(docs, stars, families, doc_id, text, params)
     same = rows.where("doc_id <> node").select(F.col("doc_id").alias("node"), F.col("node").alias("root"))
     repeated = rows.groupBy("doc_id").agg(F.min("node").alias("a"), F.max("node").alias("b")).where("a <> b").select(F.col("b").alias("node"), F.col("a").alias("root"))
     found = components(confirmed.unionAll(repeated))

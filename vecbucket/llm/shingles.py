@@ -84,3 +84,11 @@ def common(a: np.ndarray, b: np.ndarray) -> int:
     at = np.searchsorted(b, a)
     at[at == len(b)] = 0
     return int(np.count_nonzero(b[at] == a))
+
+
+def similar(a: np.ndarray, b: np.ndarray, percent: int) -> bool:
+    """Whether two sorted sets share `percent` of their union or more; their sizes alone may rule it out."""
+    if 100 * min(len(a), len(b)) < percent * max(len(a), len(b)):
+        return False
+    shared = common(a, b)
+    return 100 * shared >= percent * (len(a) + len(b) - shared)
