@@ -41,12 +41,35 @@ def projector(params: LshParams) -> Callable[[np.ndarray], np.ndarray]:
         return lambda x: x @ across
     if base == "sparse_hadamard":
         across = np.concatenate([rnd.sparse_gaussian_matrix(params.seed, params.width, d, params.density, g) for g in range(params.groups)]).T.copy()
+        if params.density <= SPARSE_BELOW:
+            return sparse_product(across, params)
         return lambda x: precondition(pad(x, d), params.seed) @ across
     _, place = sampled(params)
     coordinates = double_coordinates(params)
     return lambda x: coordinates(x)[:, place]
 
 
+#: At this density and below, products skip the zeros of the projection; above it BLAS on all entries is faster.
+SPARSE_BELOW = 0.05
+
+
+def sparse_product(across: np.ndarray, params: LshParams) -> Callable[[np.ndarray], np.ndarray]:
+    """The product with a sparse matrix by its non-zero entries alone, sorted by column: gather, scale, sum by column."""
+    column, row = np.nonzero(across.T)
+    value = across[row, column]
+    used, first = np.unique(column, return_index=True)
+
+    def values(x: np.ndarray) -> np.ndarray:
+        rotated = precondition(pad(x, params.padded), params.seed)
+        out, step = np.zeros((len(x), across.shape[1])), max(1, (1 << 22) // max(1, len(row)))
+        if len(row):
+            for i in range(0, len(x), step):
+                out[i : i + step, used] = np.add.reduceat(rotated[i : i + step][:, row] * value, first, axis=1)
+        return out
+
+    return values
+
+
 @lru_cache(maxsize=16)
 def sampled(params: LshParams) -> tuple[np.ndarray, np.ndarray]:
     """The coordinates that any code of the double transform uses, and each code's place among them."""
@@ -111,5 +134,14 @@ def codes(batch: np.ndarray, params: LshParams) -> np.ndarray:
 
 
 def shake(batch: np.ndarray, ids: np.ndarray, sigma: float, seed: int) -> np.ndarray:
-    """Add small normal noise that depends on the row's id alone; it keeps near-zero angles from degenerate signs."""
-    return np.stack([v + sigma * rnd.stream(seed, "noise", int(i) & 0x7FFFFFFF).standard_normal(len(v)) for v, i in zip(batch, ids)]) if len(batch) else batch
+    """Add small normal noise that depends on the row's id alone; it keeps near-zero angles from degenerate signs.
+
+    A counter-based generator by hashing (seed, id, component): two uniform numbers a component, turned to a normal one.
+    """
+    n, d = batch.shape
+    with np.errstate(over="ignore"):
+        at = ids.astype(np.int64).view(np.uint64)[:, None] * np.uint64(0xD6E8FEB86659FD93) + np.arange(2 * d, dtype=np.uint64)[None, :] * np.uint64(0x9E3779B97F4A7C15) + np.uint64(seed & 0xFFFFFFFF)
+        for shift, times in ((30, 0xBF58476D1CE4E5B9), (27, 0x94D049BB133111EB)):
+            at = (at ^ (at >> np.uint64(shift))) * np.uint64(times)
+        even = ((at ^ (at >> np.uint64(31))) >> np.uint64(11)).astype(np.float64) / (1 << 53)
+    return batch + sigma * np.sqrt(-2 * np.log(1 - even[:, :d])) * np.cos(2 * np.pi * even[:, d:])

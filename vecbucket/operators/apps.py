@@ -2,15 +2,13 @@
 
 from __future__ import annotations
 
-import tempfile
-import uuid
-
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from vecbucket.operators.encode import bucket_keys, encode, first_table
+from vecbucket.operators.encode import bucket_keys, encode
+from vecbucket.operators.storage import materialise
 from vecbucket.params import LshParams
-from vecbucket.sources.vectors import distance
+from vecbucket.sources.vectors import distance, is_complete
 
 
 def collapse_copies(points: DataFrame) -> tuple[DataFrame, DataFrame]:
@@ -23,13 +21,19 @@ def collapse_copies(points: DataFrame) -> tuple[DataFrame, DataFrame]:
 
 
 def self_join(points: DataFrame, params: LshParams, radius: float, key: str = "hash64") -> DataFrame:
-    """(id_a, id_b, dist) with id_a < id_b within the radius, found through buckets; each pair once."""
-    keyed = bucket_keys(encode(points.select("id", "vec"), params), params, key, keep=("id", "codes"))
-    a = keyed.select("table_no", "bucket_key", F.col("id").alias("id_a"), F.col("codes").alias("codes_a"))
-    b = keyed.select("table_no", "bucket_key", F.col("id").alias("id_b"), F.col("codes").alias("codes_b"))
-    pairs = a.join(b, ["table_no", "bucket_key"]).where("id_a < id_b").where(F.col("table_no") == first_table(F.col("codes_a"), F.col("codes_b"), params)).select("id_a", "id_b")
-    with_a = pairs.join(points.select(F.col("id").alias("id_a"), F.col("vec").alias("va")), "id_a")
-    with_b = with_a.join(points.select(F.col("id").alias("id_b"), F.col("vec").alias("vb")), "id_b")
+    """(id_a, id_b, dist) with id_a < id_b within the radius, found through buckets; each pair once.
+
+    Vectors are written once, for three readers. Keys carry ids alone, and only vectors of candidates are fetched.
+    """
+    points = materialise(points.where(is_complete(F.col("vec"), params.dim)).select("id", "vec"), "points")
+    keyed = bucket_keys(encode(points, params), params, key)
+    a = keyed.select("table_no", "bucket_key", F.col("id").alias("id_a"))
+    b = keyed.select("table_no", "bucket_key", F.col("id").alias("id_b"))
+    pairs = materialise(a.join(b, ["table_no", "bucket_key"]).where("id_a < id_b").select("id_a", "id_b").distinct(), "pairs")
+    asked = pairs.select(F.col("id_a").alias("id")).unionAll(pairs.select("id_b")).distinct()
+    fetched = points.join(asked, "id", "left_semi")
+    with_a = pairs.join(fetched.select(F.col("id").alias("id_a"), F.col("vec").alias("va")), "id_a")
+    with_b = with_a.join(fetched.select(F.col("id").alias("id_b"), F.col("vec").alias("vb")), "id_b")
     return with_b.select("id_a", "id_b", distance(F.col("va"), F.col("vb")).alias("dist")).where(F.col("dist") <= radius)
 
 
@@ -54,24 +58,12 @@ def cluster(pairs: DataFrame, members: DataFrame) -> DataFrame:
     Rounds go on until the edges are stars, so a chain of any length is one cluster; their number grows with the logarithm of it.
     Each round is written to shared storage (spark.checkpoint.dir) to cut the lineage.
     """
-    spark = pairs.sparkSession
-    root = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
-    if not root:
-        if not spark.sparkContext.master.startswith("local"):
-            raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
-        root = f"file://{tempfile.gettempdir()}/vecbucket-scratch"
-
-    def kept(df: DataFrame, label: str) -> DataFrame:
-        path = f"{root.rstrip('/')}/{label}-{uuid.uuid4().hex}"
-        df.write.parquet(path)
-        return spark.read.schema(df.schema).parquet(path)
-
-    edges = kept(pairs.where("id_a <> id_b").select(F.greatest("id_a", "id_b").alias("u"), F.least("id_a", "id_b").alias("v")).distinct(), "edges")
+    edges = materialise(pairs.where("id_a <> id_b").select(F.greatest("id_a", "id_b").alias("u"), F.least("id_a", "id_b").alias("v")).distinct(), "edges")
     while True:
         branching = edges.groupBy("u").agg(F.count("*").alias("n")).where("n > 1")
         if branching.isEmpty() and edges.join(edges.select(F.col("v").alias("u")), "u", "left_semi").isEmpty():
             break
-        edges = kept(_star_step(_star_step(edges, True), False), "edges")
+        edges = materialise(_star_step(_star_step(edges, True), False), "edges")
     found = members.join(edges, members["representative"] == edges["u"], "left")
     return found.select("id", F.coalesce("v", "representative").alias("cluster"))
 

@@ -14,8 +14,9 @@ def build_index(points: DataFrame, params: LshParams, key: str = "exact") -> Dat
 
 
 def write_index(index: DataFrame, path: str, mode: str = "overwrite") -> None:
-    """One shuffle by (table_no, key): a probe of one table reads one directory, and row groups hold a range of keys."""
-    index.repartition("table_no", "bucket_key").sortWithinPartitions("table_no", "bucket_key").write.mode(mode).partitionBy("table_no").parquet(path)
+    """One shuffle by ranges of (table_no, key), which are also those of the files: a table has few files, and the least and greatest keys in
+    their footers rule out row groups for a probe."""
+    index.repartitionByRange("table_no", "bucket_key").sortWithinPartitions("table_no", "bucket_key").write.mode(mode).partitionBy("table_no").parquet(path)
 
 
 def read_index(spark: SparkSession, path: str) -> DataFrame:

@@ -2,15 +2,13 @@
 
 from __future__ import annotations
 
-import tempfile
-import uuid
-
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from vecbucket.functions import sql as fsql
 from vecbucket.operators import apps, index, metrics, search
 from vecbucket.operators.encode import encode
+from vecbucket.operators.storage import fresh_path as scratch
 from vecbucket.params import LshParams
 from vecbucket.plans import duck
 from vecbucket.plans.methods import compared, params_for, parts, shown, vectors
@@ -37,13 +35,6 @@ def add(name: str, sql: str | None = None):
     return take
 
 
-def scratch(spark: SparkSession, label: str) -> str:
-    root = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
-    if not root and not spark.sparkContext.master.startswith("local"):
-        raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
-    return f"{(root or 'file://' + tempfile.gettempdir() + '/vecbucket-scratch').rstrip('/')}/{label}-{uuid.uuid4().hex}"
-
-
 def truth(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame, DataFrame]:
     q, p = parts(spark, sf_dir, "image")
     return q, p, search.brute_force(q, p, _R, 64)

@@ -51,21 +51,48 @@ def ngram_counts(docs: DataFrame, size: int, dim: int, id_col: str = "doc_id", t
     """
 
     def run(batches):
-        cell: dict[str, int] = {}
+        known: dict[str, int] = {}
+
+        def cells_of(grams: np.ndarray, alphabet: np.ndarray) -> np.ndarray:
+            """The cell of each distinct gram, given by the places of its characters in the alphabet."""
+            out = np.empty(len(grams), np.int64)
+            places = alphabet[np.stack([grams // len(alphabet) ** (size - 1 - i) % len(alphabet) for i in range(size)], axis=1)].astype("<u4")
+            whole = places.tobytes()
+            for row in range(len(grams)):
+                gram = whole[row * 4 * size : (row + 1) * 4 * size].decode("utf-32-le", "surrogatepass")
+                at = known.get(gram)
+                if at is None:
+                    at = int(hashlib.md5(gram.encode("utf-8", "surrogatepass")).hexdigest()[:8], 16) % dim
+                    if len(known) < 1 << 20:
+                        known[gram] = at
+                out[row] = at
+            return out
+
         step = max(1, (8 << 20) // (8 * dim))
         for batch in (b.slice(i, step) for b in batches for i in range(0, b.num_rows, step)):
-            rows = np.zeros((batch.num_rows, dim), np.float64)
-            for row, value in zip(rows, batch.column(1)):
-                body = (value.as_py() or "").lower()
-                for gram, n in Counter(body[i : i + size] for i in range(len(body) - size + 1)).items():
-                    at = cell.get(gram)
-                    if at is None:
-                        at = int(hashlib.md5(gram.encode("utf-8", "surrogatepass")).hexdigest()[:8], 16) % dim
-                        if len(cell) < 1 << 20:
-                            cell[gram] = at
-                    row[at] += n
+            bodies = [(value.as_py() or "").lower() for value in batch.column(1)]
+            rows = np.zeros(batch.num_rows * dim, np.float64)
+            begin = 0
+            while begin < len(bodies):  # some millions of characters at a time, or one longer text
+                stop, held = begin + 1, len(bodies[begin])
+                while stop < len(bodies) and held + len(bodies[stop]) <= 1 << 21:
+                    held += len(bodies[stop])
+                    stop += 1
+                chars = np.frombuffer("".join(bodies[begin:stop]).encode("utf-32-le", "surrogatepass"), "<u4")
+                alphabet, places = np.unique(chars, return_inverse=True)
+                row = np.repeat(np.arange(begin, stop), [len(t) for t in bodies[begin:stop]])
+                if len(chars) >= size and len(alphabet) ** size < 1 << 62:
+                    inside = np.flatnonzero(row[: len(row) - size + 1] == row[size - 1 :])
+                    grams = sum(places[inside + i] * len(alphabet) ** (size - 1 - i) for i in range(size))
+                    distinct, kind = np.unique(grams, return_inverse=True) if len(grams) else (np.zeros(0, np.int64), np.zeros(0, np.int64))
+                    rows += np.bincount(row[inside] * dim + cells_of(distinct, alphabet)[kind], minlength=len(rows))
+                elif len(chars) >= size:
+                    for at in range(begin, stop):
+                        for gram, n in Counter(bodies[at][i : i + size] for i in range(len(bodies[at]) - size + 1)).items():
+                            rows[at * dim + int(hashlib.md5(gram.encode("utf-8", "surrogatepass")).hexdigest()[:8], 16) % dim] += n
+                begin = stop
             np.minimum(rows, top, out=rows)
-            lists = pa.ListArray.from_arrays(pa.array(np.arange(0, rows.size + 1, dim, dtype=np.int32)), pa.array(rows.reshape(-1)))
+            lists = pa.ListArray.from_arrays(pa.array(np.arange(0, rows.size + 1, dim, dtype=np.int32)), pa.array(rows))
             yield pa.RecordBatch.from_arrays([batch.column(0), lists], names=["id", "vec"])
 
     chosen = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text).alias("text")).where("id IS NOT NULL").where(where)
