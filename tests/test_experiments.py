@@ -16,7 +16,7 @@ BASES = {name: compared("image", name, scheme="pairing") for name in COMPARED}
 def test_radii_have_the_wanted_number_of_neighbours(spark):
     q, p = parts(spark, SMALL, "image")
     radii = experiments.calibrate(q, p, 64, (3, 10))
-    assert {t: round(r, 9) for t, r in radii.items()} == {r.target: round(r.radius, 9) for r in tuning.calibrate_radius(q, p, (3, 10)).collect()}
+    assert {t: round(r, 9) for t, r in radii.items()} == {r.target: round(r.radius, 9) for r in tuning.calibrate_radius(q, p, 64, (3, 10)).collect()}
     for target, radius in radii.items():
         assert search.brute_force(q, p, radius, 64).count() == target * q.count()
 
@@ -34,7 +34,7 @@ def test_grid_equals_searches(spark, name):
     q, p = parts(spark, SMALL, "image")
     q, p, radius = q.limit(20).persist(), p.persist(), 1.25
     truth = search.brute_force(q, p, radius, 64).persist()
-    cells = {(r.k, r.m): r for r in experiments.grid(q, p, "image", {name: BASES[name]}, {10: radius}, (4, 8), (5, 12, 40)).collect()}
+    cells = {(r.k, r.m): r for r in experiments.grid(q, p, "image", {name: BASES[name]}, {10: radius}, [(k, m) for k in (4, 8) for m in (5, 12, 40)]).collect()}
     for (k, m), cell in cells.items():
         params = BASES[name].with_(k=k, m=m, radius=radius)
         found = search.range_search(q, p, params, radius, "broadcast_scan")
@@ -48,15 +48,15 @@ def test_grid_equals_searches(spark, name):
 def test_grid_equals_grid_in_expressions(spark):
     q, p = parts(spark, SMALL, "user_series")
     base = compared("user_series", "dense", scheme="pairing")
-    one = {(r.k, r.m): (round(r.candidates, 6), r.recall) for r in experiments.grid(q, p, "user_series", {"dense": base}, {10: base.radius}, (4, 6), (6, 10)).collect()}
+    one = {(r.k, r.m): (round(r.candidates, 6), r.recall) for r in experiments.grid(q, p, "user_series", {"dense": base}, {10: base.radius}, [(k, m) for k in (4, 6) for m in (6, 10)]).collect()}
     two = {(r.k, r.m): (round(r.candidates, 6), r.recall) for r in tuning.evaluate_grid(q, p, base, base.radius, (4, 6), (6, 10)).collect()}
     assert one == two
 
 
 def test_grid_without_rows(spark):
     q, p = parts(spark, SMALL, "image")
-    assert experiments.grid(q.limit(0), p, "image", BASES, {10: 1.2}, (4,), (5,)).count() == 0
-    assert experiments.grid(q, p.limit(0), "image", BASES, {10: 1.2}, (4,), (5,)).count() == 0
+    assert experiments.grid(q.limit(0), p, "image", BASES, {10: 1.2}, [(4, 5)]).count() == 0
+    assert experiments.grid(q, p.limit(0), "image", BASES, {10: 1.2}, [(4, 5)]).count() == 0
 
 
 def test_choice_prefers_cheap_schemes_that_reach_the_recall(spark):
@@ -83,7 +83,7 @@ def test_measures_move_with_the_parameters(spark):
     q, p = parts(spark, "/root/testdata/sf0.01", "digits")
     radii = experiments.calibrate(q, p, 784, (10,))
     bases = {name: compared("digits", name, scheme="pairing") for name in COMPARED}
-    cells = {(r.family, r.k, r.m): r for r in experiments.grid(q, p, "digits", bases, radii, (8, 16), (6, 12, 24)).collect()}
+    cells = {(r.family, r.k, r.m): r for r in experiments.grid(q, p, "digits", bases, radii, [(k, m) for k in (8, 16) for m in (6, 12, 24)]).collect()}
     for name in COMPARED:
         for k in (8, 16):
             some = [cells[name, k, m] for m in (6, 12, 24)]
@@ -91,3 +91,34 @@ def test_measures_move_with_the_parameters(spark):
         for m in (6, 12, 24):
             assert cells[name, 16, m].recall <= cells[name, 8, m].recall + 0.05 and cells[name, 16, m].candidates < cells[name, 8, m].candidates
             assert cells[name, 16, m].recall > theory.pairing_recall(1.0, 16, m) - 0.1
+
+
+def test_report_times_queries_against_a_built_index(spark):
+    q, p = (side.persist() for side in parts(spark, SMALL, "image"))
+    got = experiments.compare(q, p, "image", {name: BASES[name] for name in ("dense", "double")}, (3, 10)).collect()
+    assert {(r.family, r.target) for r in got} == {(f, t) for f in ("dense", "double") for t in (3, 10)}
+    for r in got:
+        assert r.query_s == pytest.approx(r.encode_s + r.probe_s + r.filter_s) and min(r.build_s, r.encode_s, r.probe_s, r.filter_s) > 0
+        params = BASES[r.family].with_(scheme="pairing", k=r.k, m=r.m, radius=r.radius)
+        times = experiments.time_schemes(q, p.repartition(3), [params], 1).collect()
+        assert sum(t.points for t in times) == p.count() and sum(t.found for t in times) == search.broadcast_scan(q, p, params, r.radius).count()
+        assert sum(t.candidates for t in times) == search.broadcast_scan(q, p, params, None).count() == round(r.candidates * q.count())
+
+
+def test_work_follows_candidates():
+    """Pairs are listed where keys agree, not for all points and queries."""
+    import numpy as np
+
+    params = BASES["double"].with_(k=8, m=6)
+    rng = np.random.default_rng(0)
+    q, x = rng.standard_normal((400, 64)) * 50, rng.standard_normal((3000, 64)) * 50
+    x[:20] = q[:20]
+    tiles = list(search.shared_pairs(search.group_keys(search.families.codes(x, params), params), search.sorted_keys(q, params), len(q), 2))
+    pairs = {(i, j) for a, b in tiles for i, j in zip(a.tolist(), b.tolist())}
+    assert {(i, i) for i in range(20)} <= pairs and len(pairs) < 40
+
+
+def test_grid_starts_from_theory():
+    pairs = experiments.theory_pairs(BASES["dense"])
+    for k in (4, 12, 24):
+        assert (k, theory.halves_for_recall(k)) in pairs

@@ -130,3 +130,27 @@ def test_plans_have_the_intended_shape(spark):
     assert "Exchange" not in scan and "ReadSchema: struct<vec_id:bigint,embedding:array<float>>" in scan
     joined = plan(search.candidates(q, p, params, "first_collision"))
     assert "Cartesian" not in joined and "NestedLoop" not in joined
+
+
+def test_exact_search_of_vectors_with_large_norms(spark):
+    rng = np.random.default_rng(2)
+    x = rng.standard_normal((50, 64)) + 1e6
+    near = x + rng.standard_normal(x.shape) * 0.0004
+    q = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "qid long, qvec array<double>")
+    p = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(near)], "id long, vec array<double>")
+    want = {(i, j) for i in range(50) for j in range(50) if np.linalg.norm(x[i] - near[j]) <= 0.01}
+    assert len(want) == 50 and {(r.qid, r.id) for r in search.brute_force(q, p, 0.01, 64).collect()} == want
+
+
+def test_queries_beyond_a_broadcast(spark, monkeypatch):
+    q, p = parts(spark, SMALL, "image")
+    params = compared("image", "double", scheme="pairing")
+    want = {(r.qid, r.id) for r in search.range_search(q, p, params, R, "auto").collect()}
+    assert search.choose_strategy(True, "pairing") == "broadcast_scan" and search.choose_strategy(False, "independent") == "shuffle_join"
+    monkeypatch.setattr(search, "BROADCAST_BYTES", 64 * 8 * 7)
+    assert search.one_block(q, 64) is None
+    blocks = list(search.query_blocks(q, 64))
+    assert len(blocks) > 1 and sum(len(ids) for ids, _ in blocks) == q.count()
+    assert {(r.qid, r.id) for r in search.range_search(q, p, params, R, "auto").collect()} == want
+    assert {(r.qid, r.id) for r in search.range_search(q, p, params, R, "broadcast_scan").collect()} == want
+    assert {(r.qid, r.id, r.rank) for r in search.knn(q, p, params, 3).collect()} == {(r.qid, r.id, r.rank) for r in search.ranked(search.broadcast_scan(q, p, params, None), 3).collect()}

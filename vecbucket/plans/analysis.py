@@ -13,6 +13,7 @@ from vecbucket.functions.hadamard import hadamard_column, hadamard_entry, hadama
 from vecbucket.functions.randomness import random_signs, sparse_gaussian_matrix
 from vecbucket.operators import metrics, search
 from vecbucket.operators.encode import encode, precondition
+from vecbucket.operators.storage import fresh_path, materialise
 from vecbucket.params import LshParams
 from vecbucket.plans import duck, experiments, tuning
 from vecbucket.plans.methods import COMPARED, compared, exploded, params_for, parts, vectors
@@ -223,25 +224,16 @@ for _w, _n in (("digits", "doc_ngram_counts"), ("proteins", "labelled_ngram_coun
 def _calibrated(workload: str):
     def run(spark, sf_dir):
         q, p = parts(spark, sf_dir, workload)
-        return tuning.calibrate_radius(q, p).select("target", F.round("radius", 4).alias("radius"))
+        return tuning.calibrate_radius(q, p, WORKLOADS[workload][1]).select("target", F.round("radius", 4).alias("radius"))
 
     return run
 
 
-def _calibrated_by_scan(workload: str):
-    def run(spark, sf_dir):
-        q, p = parts(spark, sf_dir, workload)
-        radii = experiments.calibrate(q, p, WORKLOADS[workload][1])
-        return spark.createDataFrame([(t, round(r, 4)) for t, r in radii.items()], "target int, radius double")
-
-    return run
-
-
-for _w, _r in (("image", _calibrated), ("user_series", _calibrated), ("part_series", _calibrated_by_scan), ("digits", _calibrated_by_scan)):
+for _w in ("image", "user_series", "part_series", "digits"):
     _s = duck.SPLITS[_w]
     add(
         f"radius_calibration_{_w}",
-        _r(_w),
+        _calibrated(_w),
         f"""WITH v AS MATERIALIZED ({duck.VECTORS[_w]}), d AS (SELECT {duck.DIST} AS d FROM (SELECT * FROM v WHERE {_s}) q CROSS JOIN (SELECT * FROM v WHERE NOT ({_s})) p),
         c AS (SELECT count(*) FILTER ({_s}) AS nq, count(*) AS n FROM v), o AS (SELECT d, row_number() OVER (ORDER BY d) AS i FROM d)
         SELECT t::INTEGER AS target, round(avg(d), 4) AS radius FROM o, c, (VALUES (10), (25), (50), (100)) AS g(t) WHERE i IN (t * nq, t * nq + 1) GROUP BY t""",
@@ -271,7 +263,7 @@ def _grid_sql() -> str:
 add("grid_table", _grid, _grid_sql())
 
 
-SCANNED = ((8,), (4, 8))
+SCANNED = ((8, 4), (8, 8))
 
 
 def _scanned(name: str):
@@ -280,15 +272,15 @@ def _scanned(name: str):
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
         q, p = parts(spark, sf_dir, "image")
         base = compared("image", name, scheme="pairing")
-        grid = experiments.grid(q, p, "image", {name: base}, {10: base.radius}, *SCANNED)
+        grid = experiments.grid(q, p, "image", {name: base}, {10: base.radius}, SCANNED)
         return grid.select("family", "k", "m", "tables", F.round("recall", 6).alias("recall"), F.round("micro_recall", 6).alias("micro_recall"), F.round("candidates", 4).alias("candidates"), "hash_ops", F.round("ops", 2).alias("ops"))
 
     return run
 
 
 def _scanned_sql(name: str) -> str:
-    base, s, (ks, ms) = compared("image", name, scheme="pairing"), duck.SPLITS["image"], SCANNED
-    top = base.with_(k=max(ks), m=max(ms))
+    base, s, ms = compared("image", name, scheme="pairing"), duck.SPLITS["image"], [m for _, m in SCANNED]
+    top = base.with_(k=8, m=max(ms))
     ops = ", ".join(f"({m}, {theory.hash_ops(top.with_(m=m))!r}::DOUBLE)" for m in ms)
     half = top.width
     return f"""WITH {duck.codes_cte('image', top)}, x AS (SELECT q.id AS qid, {duck.DIST} <= {base.radius!r} AS near, a.codes AS a, b.codes AS b
@@ -309,7 +301,7 @@ def _sweep(spark: SparkSession, sf_dir: str) -> DataFrame:
     q, p = parts(spark, sf_dir, "digits")
     radii = experiments.calibrate(q, p, WORKLOADS["digits"][1], (10,))
     cells = experiments.grid(q, p, "digits", {name: compared("digits", name, scheme="pairing") for name in COMPARED}, radii)
-    law = spark.createDataFrame([(k, m, theory.pairing_recall(1.0, k, m)) for k in experiments.KS for m in experiments.MS], "k int, m int, expected double")
+    law = spark.createDataFrame([(k, m, theory.pairing_recall(1.0, k, m)) for k, m in experiments.theory_pairs(compared("digits", "dense", scheme="pairing"))], "k int, m int, expected double")
     return cells.join(F.broadcast(law), ["k", "m"])
 
 
@@ -349,52 +341,78 @@ def _choice(spark: SparkSession, sf_dir: str) -> DataFrame:
 add("grid_search_choice", _choice)
 
 
-#: The compared workloads: vectors as given, three kinds of series, n-gram counts of whole texts.
-EXPERIMENTS = ("image", "user_series", "part_series", "digits", "proteins")
+#: The compared workloads: vectors as given, four kinds of series, n-gram counts of whole texts.
+EXPERIMENTS = ("image", "user_series", "user_hours", "part_series", "digits", "proteins")
 
 
-def report(spark: SparkSession, sf_dir: str, names: tuple[str, ...] = EXPERIMENTS, targets: tuple[int, ...] = experiments.TARGETS) -> DataFrame:
-    """The comparison: workloads x radii x families, each at the cheapest scheme of the grid that reaches the target recall.
+_WRITTEN: dict[tuple, str] = {}
 
-    Every query meets every point. Where no scheme of the grid reaches the recall, the best one is shown.
-    """
-    out = None
-    for workload in names:
-        q, p = parts(spark, sf_dir, workload)
-        radii = experiments.calibrate(q, p, WORKLOADS[workload][1], targets)
-        bases = {name: compared(workload, name, scheme="pairing") for name in COMPARED}
-        best = experiments.choose(experiments.grid(q, p, workload, bases, radii))
-        out = best if out is None else out.unionAll(best)
-    return out
+
+def report(spark: SparkSession, sf_dir: str, names: tuple[str, ...] = EXPERIMENTS, targets: tuple[int, ...] = experiments.TARGETS) -> DataFrame:
+    """The comparison: workloads x radii x families, each at its chosen scheme, with its measures and seconds. Every query meets every
+    point. The report is written once a session and tables, and read by all queries about it."""
+    key = (spark.sparkContext.applicationId, sf_dir, names, targets)
+    if key not in _WRITTEN:
+        out = None
+        for workload in names:
+            q, p = (materialise(side, "vectors") for side in parts(spark, sf_dir, workload))
+            best = experiments.compare(q, p, workload, {name: compared(workload, name, scheme="pairing") for name in COMPARED}, targets)
+            out = best if out is None else out.unionAll(best)
+        path = fresh_path(spark, "report")
+        out.coalesce(1).write.parquet(path)
+        _WRITTEN[key] = path
+    return spark.read.parquet(_WRITTEN[key])
+
+
+def _comparison(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The report with the improvement of each family over dense hashing, in query seconds and in operations."""
+    rows = report(spark, sf_dir)
+    dense = rows.where("family = 'dense'").select("workload", "target", F.col("query_s").alias("dense_s"), F.col("ops").alias("dense_ops"), F.col("encode_s").alias("dense_encode_s"))
+    both = rows.join(dense, ["workload", "target"], "left")
+    return both.select(
+        *rows.columns,
+        (100 * (1 - F.col("query_s") / F.col("dense_s"))).alias("improvement_percent"),
+        (100 * (1 - F.col("ops") / F.col("dense_ops"))).alias("ops_improvement_percent"),
+        (F.col("dense_encode_s") / F.col("encode_s")).alias("encode_speedup"),
+    )
 
 
-add("run_comparison", report)
-add("report_improvement", lambda spark, sf_dir: metrics.improvement(report(spark, sf_dir), "dense", "ops").select("workload", "family", "target", "ops", "improvement_percent"))
+add("run_comparison", _comparison)
+add("report_improvement", lambda spark, sf_dir: metrics.improvement(report(spark, sf_dir), "dense", "query_s").select("workload", "family", "target", "query_s", "improvement_percent"))
 add("recall_gap", lambda spark, sf_dir: metrics.recall_gap(report(spark, sf_dir)))
 
 
 def _time_breakdown(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Share of the operations that goes into hashing; the rest measures candidates."""
-    return report(spark, sf_dir).groupBy("workload", "family").agg(F.avg(F.col("hash_ops") / F.col("ops")).alias("hash_share"))
+    """Shares of the query seconds, and of the operations, that go into hashing, probing and measuring candidates."""
+    shares = [F.avg(F.col(f"{part}_s") / F.col("query_s")).alias(f"{part}_share") for part in ("encode", "probe", "filter")]
+    return report(spark, sf_dir).groupBy("workload", "family").agg(*shares, F.avg(F.col("hash_ops") / F.col("ops")).alias("hash_ops_share"))
 
 
 add("time_breakdown", _time_breakdown)
-add("report_summary", lambda spark, sf_dir: report(spark, sf_dir).cube("workload", "family").agg(F.avg("recall").alias("recall"), F.avg("candidates").alias("candidates"), F.avg("tables").alias("tables"), F.avg("k").alias("k")))
+
+
+def _summary(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The report by workload, family and both, and over all."""
+    means = [F.avg(c).alias(c) for c in ("recall", "held_recall", "candidates", "tables", "k", "query_s")]
+    return report(spark, sf_dir).cube("workload", "family").agg(F.grouping_id().alias("level"), *means)
+
+
+add("report_summary", _summary)
 
 
 def timed(spark: SparkSession, sf_dir: str, names: tuple[str, ...] = ("user_series", "digits", "proteins")) -> DataFrame:
-    """Wall time of hashing all points, and of whole searches, with each family's own choice at the first radius. Vectors are made beforehand."""
+    """Wall time of whole searches that hash the points as well, with each family's choice at the first radius. Vectors are written beforehand."""
     rows = []
     for workload in names:
-        chosen = report(spark, sf_dir, (workload,), (10,)).collect()
-        q, p = (side.persist() for side in parts(spark, sf_dir, workload))
-        q.count(), p.count()
-        for c in sorted(chosen, key=lambda r: r["family"]):
-            params = compared(workload, c["family"], scheme="pairing", k=c["k"], m=c["m"]).with_(radius=c["radius"])
-            found = search.broadcast_scan(q, p, params, params.radius)
-            rows.append((workload, c["family"], params.k, params.m, c["recall"], metrics.seconds(encode(p, params), 3), metrics.seconds(found, 3)))
-        q.unpersist(), p.unpersist()
-    return spark.createDataFrame(rows, "workload string, family string, k int, m int, recall double, encode_s double, query_s double")
+        chosen = report(spark, sf_dir).where((F.col("workload") == workload) & (F.col("target") == 10)).collect()
+        q, p = (materialise(side, "vectors") for side in parts(spark, sf_dir, workload))
+        params = {c["family"]: compared(workload, c["family"], scheme="pairing", k=c["k"], m=c["m"]).with_(radius=c["radius"]) for c in chosen}
+        took = {name: [] for name in params}
+        for _ in range(3):
+            for name, own in sorted(params.items()):
+                took[name].append((metrics.seconds(encode(p, own), 1), metrics.seconds(search.broadcast_scan(q, p, own, own.radius), 1)))
+        rows += [(workload, c["family"], c["k"], c["m"], c["recall"], *(sorted(t[i] for t in took[c["family"]])[1] for i in range(2))) for c in chosen]
+    return spark.createDataFrame(rows, "workload string, family string, k int, m int, recall double, encode_s double, search_s double")
 
 
 add("timed_search", timed)

@@ -9,7 +9,7 @@ from vecbucket.functions import randomness as rnd
 from vecbucket.functions.families import code_offsets
 from vecbucket.functions.hadamard import hadamard_matrix
 from vecbucket.params import LshParams
-from vecbucket.sources.workloads import PART_MONTHS, USER_DAYS, WORKLOADS
+from vecbucket.sources.workloads import PART_MONTHS, TOP_KEYS, USER_DAYS, USER_HOURS, WORKLOADS
 
 _SERIES = """
   SELECT id, CASE WHEN list_stddev_pop(raw) > 0 THEN list_transform(raw, lambda x: (x - list_avg(raw)) / list_stddev_pop(raw)) ELSE list_transform(raw, lambda x: 0.0::DOUBLE) END AS vec
@@ -18,6 +18,8 @@ _SERIES = """
 """
 USER_DAY = "SELECT user_id AS id, date_diff('day', DATE '2024-01-01', ts::DATE) AS slot, count(*) AS n FROM events WHERE user_id IS NOT NULL AND ts IS NOT NULL GROUP BY ALL"
 PART_MONTH = "SELECT l_partkey AS id, (year(l_shipdate) - 1995) * 12 + month(l_shipdate) - 1 AS slot, count(*) AS n FROM lineitem WHERE l_partkey IS NOT NULL AND l_shipdate IS NOT NULL GROUP BY ALL"
+USER_HOUR = f"""SELECT user_id AS id, (epoch(ts) - epoch(TIMESTAMP '2024-01-01')) // 3600 AS slot, count(*) AS n FROM events WHERE ts IS NOT NULL
+  AND user_id IN (SELECT user_id FROM events WHERE ts IS NOT NULL GROUP BY user_id ORDER BY count(*) DESC, user_id LIMIT {TOP_KEYS}) GROUP BY ALL"""
 _GRAMS = """
   SELECT id, list(least(coalesce(n, 0), 255)::DOUBLE ORDER BY cell) AS vec
   FROM (SELECT doc_id AS id FROM documents {rows}) CROSS JOIN range({dim}) r(cell)
@@ -28,6 +30,7 @@ _GRAMS = """
 VECTORS = {
     "image": "SELECT vec_id AS id, list_transform(embedding, lambda x: x::DOUBLE) AS vec FROM embeddings",
     "user_series": _SERIES.format(counts=USER_DAY, last=USER_DAYS - 1, length=USER_DAYS),
+    "user_hours": _SERIES.format(counts=USER_HOUR, last=USER_HOURS - 1, length=USER_HOURS),
     "part_series": _SERIES.format(counts=PART_MONTH, last=PART_MONTHS - 1, length=PART_MONTHS),
     "digits": _GRAMS.format(dim=784, size=3, rows=""),
     "proteins": _GRAMS.format(dim=5408, size=4, rows="WHERE doc_id IN (SELECT doc_id FROM labels)"),

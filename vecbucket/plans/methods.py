@@ -180,6 +180,7 @@ for _n in COMPARED:
     add(f"rnn_{_n}", _search(compared("image", _n), "image", "broadcast_scan"), _search_sql(compared("image", _n), "image"))
     add(f"rnn_{_n}_series", _search(compared("user_series", _n, tables=4), "user_series", "broadcast_scan"), _search_sql(compared("user_series", _n, tables=4), "user_series"))
     add(f"rnn_{_n}_part", _search(compared("part_series", _n, tables=3), "part_series", "broadcast_scan"), _search_sql(compared("part_series", _n, tables=3), "part_series"))
+    add(f"rnn_{_n}_hours", _search(compared("user_hours", _n, k=4, tables=2), "user_hours", "broadcast_scan"), _search_sql(compared("user_hours", _n, k=4, tables=2), "user_hours"))
     add(f"rnn_{_n}_docs", _search(compared("digits", _n, k=12, tables=3), "digits", "broadcast_scan"), _search_sql(compared("digits", _n, k=12, tables=3), "digits"))
     add(f"rnn_{_n}_proteins", _search(compared("proteins", _n, scheme="pairing", k=16, m=22), "proteins", "broadcast_scan"))
 add("rnn_shuffle_join", _search(compared("image", "double"), "image", "shuffle_join"), _search_sql(compared("image", "double"), "image"))

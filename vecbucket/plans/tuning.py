@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -9,19 +11,13 @@ from vecbucket.functions import theory
 from vecbucket.operators import search
 from vecbucket.operators.encode import encode
 from vecbucket.params import LshParams
-from vecbucket.sources.vectors import distance
+from vecbucket.plans import experiments
+from vecbucket.sources.vectors import distance, is_complete
 
 
-def calibrate_radius(queries: DataFrame, points: DataFrame, targets: tuple[int, ...] = (10, 25, 50, 100)) -> DataFrame:
-    """(target, radius): radii at which a query has `target` neighbours on average, midway between two consecutive distances.
-
-    Takes samples: the radius for t neighbours among n points is a quantile of the distances, t / n.
-    """
-    pairs = points.select("vec").join(F.broadcast(queries.select("qvec")), F.lit(True)).select(distance(F.col("qvec"), F.col("vec")).alias("d"))
-    nq, n = queries.count(), points.count()
-    places = [min(1.0, max(0.0, (t * nq - 0.5) / max(1, nq * n - 1))) for t in targets]
-    found = pairs.agg(F.percentile("d", F.array(*map(F.lit, places))).alias("r"))
-    return found.select(F.posexplode("r").alias("i", "radius")).select(F.get(F.array(*map(F.lit, targets)), F.col("i")).alias("target"), "radius")
+def calibrate_radius(queries: DataFrame, points: DataFrame, dim: int, targets: tuple[int, ...] = (10, 25, 50, 100)) -> DataFrame:
+    """(target, radius): radii at which a query has `target` neighbours on average, midway between two consecutive distances."""
+    return points.sparkSession.createDataFrame(list(experiments.calibrate(queries, points, dim, targets).items()), "target int, radius double")
 
 
 def cost(params: LshParams, candidates: float) -> float:
@@ -33,8 +29,11 @@ def evaluate_grid(queries: DataFrame, points: DataFrame, base: LshParams, radius
     """(k, m, recall, candidates, hash_ops, filter_ops) of every pairing scheme on a sample, in one plan.
 
     The sample is encoded once at the greatest k and m; narrower half-keys are prefixes of wider ones and fewer are a prefix of
-    the list, so no cell of the grid hashes anything again. Queries are a sample, hence a small, broadcast side.
+    the list, so no cell of the grid hashes anything again. It is the grid in expressions, pair by pair, for samples and for checking; queries
+    beyond BROADCAST_BYTES raise an error, and `experiments.grid` takes whole tables.
     """
+    if search.one_block(queries, base.dim) is None:
+        raise ValueError("too many queries to broadcast: use experiments.grid")
     top = base.with_(scheme="pairing", k=max(ks), m=max(ms))
     half = top.k // 2
     q = encode(queries.select(F.col("qid").alias("id"), F.col("qvec").alias("vec")), top).select(F.col("id").alias("qid"), F.col("vec").alias("qvec"), F.col("codes").alias("qcodes"))
@@ -64,26 +63,38 @@ def grid_search(queries: DataFrame, points: DataFrame, base: LshParams, radius:
     return grid.where(F.col("recall") >= recall).orderBy(F.col("hash_ops") + F.col("filter_ops"), "k", "m").limit(1)
 
 
-def predicted_selectivity(queries: DataFrame, points: DataFrame, params: LshParams, sample: int = 200) -> float:
-    """Share of points that become candidates, by the collision law over a sample of distances; each side is at most `sample` rows."""
-    few_q, few_p = queries.select("qvec").limit(sample), points.select("vec").limit(sample)
-    dists = [r.d for r in few_p.join(F.broadcast(few_q), F.lit(True)).select(distance(F.col("qvec"), F.col("vec")).alias("d")).collect()]
+def predicted_selectivity(queries: DataFrame, points: DataFrame, params: LshParams) -> float:
+    """Share of all pairs that become candidates, by the collision law at their distances; every query meets every point, in blocks."""
     law = theory.pairing_recall if params.scheme == "pairing" else theory.expected_recall
-    return sum(law(d / params.radius, params.k, params.groups, params.w) for d in dists) / max(1, len(dists))
+    at = np.concatenate([np.linspace(0, 8, 801), np.geomspace(8.1, 1e4, 200)])
+    known = np.array([law(float(u), params.k, params.groups, params.w) for u in at])
+    total, pairs = 0.0, 0
+    for _, q in search.query_blocks(queries, params.dim):
+        sent = points.sparkSession.sparkContext.broadcast(q)
+
+        def run(batches, sent=sent):
+            share, n = 0.0, 0
+            for x in experiments._tiles(batches, len(sent.value)):
+                dist = np.sqrt(search.squared_table(x, sent.value)[0]) / params.radius
+                share, n = share + float(np.interp(dist, at, known).sum()), n + dist.size
+            yield pa.RecordBatch.from_arrays([pa.array([share]), pa.array([n], pa.int64())], names=["share", "n"])
+
+        got = points.where(is_complete(F.col("vec"), params.dim)).select("vec").mapInArrow(run, "share double, n long").agg(F.sum("share"), F.sum("n")).first()
+        total, pairs = total + (got[0] or 0.0), pairs + (got[1] or 0)
+    return total / max(1, pairs)
 
 
 def explain_choice(queries: DataFrame, points: DataFrame, params: LshParams) -> DataFrame:
-    """(strategy, operations, shuffled_rows, chosen): the estimates behind a choice of strategy."""
+    """(strategy, operations, shuffled_rows, selectivity, chosen): what each strategy would cost, and the one that `auto` takes."""
     spark = queries.sparkSession
     nq, n, share = queries.count(), points.count(), predicted_selectivity(queries, points, params)
-    fits = nq * params.dim * 8 <= search.BROADCAST_BYTES
     hashing, measuring = theory.hash_ops(params) * (n + nq), share * n * nq * params.dim
     rows = [
         ("brute_force", float(n) * nq * params.dim, 0),
-        ("broadcast_scan", hashing + n * nq * params.groups + measuring, 0),
+        ("broadcast_scan", hashing + measuring, 0),
         ("shuffle_join", hashing + measuring, (n + nq) * params.n_tables),
     ]
     if params.scheme == "pairing":
         rows.append(("pairing_count", hashing + measuring, (n + nq) * params.m))
-    chosen = "brute_force" if share > 0.3 else "broadcast_scan" if fits else "pairing_count" if params.scheme == "pairing" else "shuffle_join"
+    chosen = search.choose_strategy(search.one_block(queries, params.dim, 12 * params.groups) is not None, params.scheme)
     return spark.createDataFrame([(a, b, c, share, a == chosen) for a, b, c in rows], "strategy string, operations double, shuffled_rows long, selectivity double, chosen boolean")

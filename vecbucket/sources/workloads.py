@@ -13,7 +13,9 @@ from pyspark.sql import functions as F
 
 from vecbucket.sources.vectors import as_vectors, table, zscore
 
-USER_DAYS, PART_MONTHS = 30, 83
+USER_DAYS, USER_HOURS, PART_MONTHS = 30, 720, 83
+#: Series are made of the most frequent keys, so many: the points and queries of the published series.
+TOP_KEYS = 1_010_000
 
 
 def user_day_counts(events: DataFrame) -> DataFrame:
@@ -107,6 +109,13 @@ def user_series(spark: SparkSession, sf_dir: str, where: str = "true") -> DataFr
     return series_vectors(user_day_counts(table(spark, sf_dir, "events")).where(where), USER_DAYS).select("id", zscore(F.col("vec")).alias("vec"))
 
 
+def user_hours(spark: SparkSession, sf_dir: str, where: str = "true", top: int = TOP_KEYS) -> DataFrame:
+    """Events by user and hour, of the users with most events, as long series."""
+    counts = user_hour_counts(table(spark, sf_dir, "events"))
+    frequent = counts.join(top_frequent(counts, top).select("id"), "id", "left_semi")
+    return series_vectors(frequent.where(where), USER_HOURS).select("id", zscore(F.col("vec")).alias("vec"))
+
+
 def part_series(spark: SparkSession, sf_dir: str, where: str = "true") -> DataFrame:
     return series_vectors(part_month_counts(table(spark, sf_dir, "lineitem")).where(where), PART_MONTHS).select("id", zscore(F.col("vec")).alias("vec"))
 
@@ -124,6 +133,7 @@ def proteins(spark: SparkSession, sf_dir: str, where: str = "true") -> DataFrame
 WORKLOADS = {
     "image": (image, 64, 1.2225, "id % 10 = 0"),
     "user_series": (user_series, USER_DAYS, 6.5, "id % 10 = 0"),
+    "user_hours": (user_hours, USER_HOURS, 36.85, "id % 10 = 0"),
     "part_series": (part_series, PART_MONTHS, 10.75, "id % 10 = 0"),
     "digits": (digits, 784, 34.51, "id % 7 = 0"),
     "proteins": (proteins, 5408, 43.01, "conv(substr(md5(cast(id AS string)), 1, 8), 16, 10) % 100 < 12"),
