@@ -18,7 +18,7 @@ _SERIES = """
 """
 USER_DAY = "SELECT user_id AS id, date_diff('day', DATE '2024-01-01', ts::DATE) AS slot, count(*) AS n FROM events WHERE user_id IS NOT NULL AND ts IS NOT NULL GROUP BY ALL"
 PART_MONTH = "SELECT l_partkey AS id, (year(l_shipdate) - 1995) * 12 + month(l_shipdate) - 1 AS slot, count(*) AS n FROM lineitem WHERE l_partkey IS NOT NULL AND l_shipdate IS NOT NULL GROUP BY ALL"
-USER_HOUR = f"""SELECT user_id AS id, (epoch(ts) - epoch(TIMESTAMP '2024-01-01')) // 3600 AS slot, count(*) AS n FROM events WHERE ts IS NOT NULL
+USER_HOUR = f"""SELECT user_id AS id, floor((epoch(ts) - epoch(TIMESTAMP '2024-01-01')) / 3600)::BIGINT AS slot, count(*) AS n FROM events WHERE ts IS NOT NULL
   AND user_id IN (SELECT user_id FROM events WHERE ts IS NOT NULL GROUP BY user_id ORDER BY count(*) DESC, user_id LIMIT {TOP_KEYS}) GROUP BY ALL"""
 _GRAMS = """
   SELECT id, list(least(coalesce(n, 0), 255)::DOUBLE ORDER BY cell) AS vec
