@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
-import tempfile
-import uuid
-
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from vecbucket.operators.storage import drop_paths, fresh_path, materialise, materialise_at, scratch_root, shuffles_dropped
+
+__all__ = ["drop_paths", "fresh_path", "materialise", "materialise_at", "scratch_root", "shuffles_dropped", "table", "free_names", "words_of", "let", "split_join"]
+
 #: A word is a run of anything but space, tab, line feed, vertical tab, form feed and carriage return.
 WORD = r"[^\x20\x09-\x0D]+"
 GAP = r"[\x20\x09-\x0D]+"
@@ -18,39 +19,6 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def scratch_root(spark: SparkSession) -> str:
-    """The shared folder named by spark.checkpoint.dir; a temporary one only in local mode without that setting."""
-    root = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
-    if root:
-        return root.rstrip("/")
-    if not spark.sparkContext.master.startswith("local"):
-        raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
-    return f"file://{tempfile.gettempdir()}/vecbucket-scratch"
-
-
-def fresh_path(spark: SparkSession, label: str) -> str:
-    return f"{scratch_root(spark)}/{label}-{uuid.uuid4().hex}"
-
-
-def materialise(df: DataFrame, label: str) -> DataFrame:
-    """Cut the lineage: write to shared storage and read back, so that lost executors cost no recomputation."""
-    return materialise_at(df, fresh_path(df.sparkSession, label))
-
-
-def materialise_at(df: DataFrame, path: str) -> DataFrame:
-    """The same at a path of the caller's, who can drop it when nothing reads it any more."""
-    df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
-
-
-def drop_paths(spark: SparkSession, paths: list[str]) -> None:
-    """Remove scratch folders that nothing reads any more."""
-    jvm = spark.sparkContext._jvm
-    for p in paths:
-        path = jvm.org.apache.hadoop.fs.Path(p)
-        path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
-
-
 def free_names(df: DataFrame, *wanted: str) -> list[str]:
     """Column names that the table does not have, made from the wanted ones; columns are compared as Spark does, without case."""
     taken = {c.lower() for c in df.columns}

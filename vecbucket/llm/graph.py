@@ -6,7 +6,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from vecbucket.llm.common import drop_paths, fresh_path, split_join
+from vecbucket.llm.common import drop_paths, fresh_path, materialise_at, split_join
 
 
 def _step(edges: DataFrame, large: bool) -> DataFrame:
@@ -29,8 +29,7 @@ def components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
     path, seen = None, None
     for _ in range(max_rounds):
         target = fresh_path(spark, "star")
-        _step(_step(now, True), False).write.parquet(target)
-        now = spark.read.schema("u long, v long").parquet(target)
+        now = materialise_at(_step(_step(now, True), False), target)
         state = now.agg(F.count("*"), F.sum(F.hash("u", "v").cast("decimal(38,0)"))).first()
         if path:
             drop_paths(spark, [path])

@@ -219,7 +219,7 @@ class FingerprintIndex:
 
     def _write_run(self, entries: DataFrame) -> str:
         path = fresh_path(self.spark, "run").rpartition("/")[2]
-        entries.select(_ENTRIES.names).sortWithinPartitions("fp", "block").write.parquet(f"{self.root}/{path}")
+        materialise_at(entries.select(_ENTRIES.names).sortWithinPartitions("fp", "block"), f"{self.root}/{path}")
         return path
 
     def entries(self, runs: list[str] | None = None) -> DataFrame:

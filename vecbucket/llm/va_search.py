@@ -29,7 +29,7 @@ from pyspark import TaskContext
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from vecbucket.llm.common import fresh_path, materialise, table
+from vecbucket.llm.common import fresh_path, materialise, shuffles_dropped, table
 
 
 @dataclass(frozen=True)
@@ -140,7 +140,8 @@ def write_exact(whole: DataFrame) -> str:
     """The exact vectors as a table in shared scratch storage, bucketed and sorted by (id, h): joined by them, it is not exchanged."""
     spark, name = whole.sparkSession, f"vectors_{uuid.uuid4().hex}"
     buckets = max(int(spark.conf.get("spark.sql.shuffle.partitions")), 1)
-    whole.select("id", "h", "v").repartition(buckets, "id", "h").write.format("parquet").bucketBy(buckets, "id", "h").sortBy("id", "h").option("path", fresh_path(spark, name)).saveAsTable(name)
+    with shuffles_dropped(spark):
+        whole.select("id", "h", "v").repartition(buckets, "id", "h").write.format("parquet").bucketBy(buckets, "id", "h").sortBy("id", "h").option("path", fresh_path(spark, name)).saveAsTable(name)
     return name
 
 
