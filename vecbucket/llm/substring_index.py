@@ -294,12 +294,13 @@ def verify(docs: DataFrame, asked: DataFrame, text: str = "text", params: Window
     """
     named, (n1, n2, held) = _named_rows(docs, text)
     once = asked.groupBy(*_AT, "fp").agg(F.max("single").alias("single"))
+    text_at, n = docs.columns.index(text), len(docs.columns)
     requests = once.groupBy(F.col("t1").alias(n1), F.col("t2").alias(n2)).agg(F.collect_list(F.struct("a", "b", "single")).alias(held))
 
     def run(batches):
         for batch in batches:
             out: list[list[np.ndarray]] = [[] for _ in _WINDOWS]
-            for t, t1, t2, request in zip(*batch.columns):
+            for t, t1, t2, request in zip(*(batch.column(i) for i in (text_at, n, n + 1, n + 2))):
                 request = request.as_py()
                 if not request:
                     continue
@@ -313,7 +314,7 @@ def verify(docs: DataFrame, asked: DataFrame, text: str = "text", params: Window
                 yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(c)) for c in out], names=_WINDOWS.names)
 
     joined = split_join(named, requests, [n1, n2], "left")
-    windows = joined.select(F.col(text).alias("text"), F.col(n1), F.col(n2), F.col(held)).mapInArrow(run, _WINDOWS)
+    windows = joined.select(*docs.columns, n1, n2, held).mapInArrow(run, _WINDOWS)
     twice = windows.groupBy("w1", "w2").agg(F.count("*").alias("n")).where("n > 1").select("w1", "w2")
     found = split_join(windows.where("single"), twice, ["w1", "w2"])
     return found.select("t1", "t2", F.col("s").alias("a"), F.col("s").alias("b")).distinct()
