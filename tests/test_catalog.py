@@ -10,6 +10,7 @@ QUICK = [
     "dense_codes", "sparse_codes_q50", "double_codes", "double_codes_independent", "double_codes_disjoint", "sign_double_codes", "cauchy_codes", "index_pairing", "candidates_double",
     "candidates_pairing_count", "rnn_double", "rnn_dense_series", "recall_by_family", "collision_table", "tables_for_recall", "double_bound_check", "hadamard_native",
     "coherence_check", "grid_table", "radius_calibration_image", "asof_snapshot", "interval_pairs", "cluster_near_dups", "report_cube", "recall_at_rank", "udtf_keys",
+    "report_pivot", "grid_search_choice", "grid_range_join", "event_props_variant", "clip_counts", "params_source", "stream_late_rows", "stream_drop_repeats",
     "stream_tumbling_counts", "stream_session_counts", "stream_near_dups", "stream_range_search", "stream_interval_join",
 ]
 

@@ -296,6 +296,39 @@ for _n in COMPARED:
     add(f"grid_scan_{_n}", _scanned(_n), _scanned_sql(_n))
 
 
+def _scanned_report(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Rows of the scanned grid of all families: those of the report that hold no seconds."""
+    q, p = parts(spark, sf_dir, "image")
+    bases = {name: compared("image", name, scheme="pairing") for name in COMPARED}
+    cells = experiments.grid(q, p, "image", bases, {10: WORKLOADS["image"][2]}, SCANNED)
+    return cells.select("family", "m", F.round("recall", 6).alias("recall"), F.round("candidates", 4).alias("candidates"))
+
+
+_REPORT_SQL = " UNION ALL ".join(f"SELECT family, m, recall, candidates FROM ({_scanned_sql(n)})" for n in COMPARED)
+
+
+def _grouped(kind: str):
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        rows, measures = _scanned_report(spark, sf_dir), [F.count("*").alias("n"), F.max("recall").alias("recall"), F.min("candidates").alias("candidates")]
+        if kind == "sets":
+            return rows.groupingSets([["family"], ["m"], []], "family", "m").agg(*measures)
+        return getattr(rows, kind)("family", "m").agg(*measures)
+
+    return run
+
+
+for _kind, _clause in (("cube", "CUBE (family, m)"), ("rollup", "ROLLUP (family, m)"), ("sets", "GROUPING SETS ((family), (m), ())")):
+    add(f"report_{_kind}", _grouped(_kind), f"SELECT family, m, count(*) AS n, max(recall) AS recall, min(candidates) AS candidates FROM ({_REPORT_SQL}) GROUP BY {_clause}")
+
+
+def _pivot(spark: SparkSession, sf_dir: str) -> DataFrame:
+    by_m = _scanned_report(spark, sf_dir).groupBy("family").pivot("m", [m for _, m in SCANNED]).agg(F.max("recall"))
+    return by_m.select("family", *[F.col(str(m)).alias(f"recall_{m}") for _, m in SCANNED])
+
+
+add("report_pivot", _pivot, f"SELECT family, {', '.join(f'max(recall) FILTER (m = {m}) AS recall_{m}' for _, m in SCANNED)} FROM ({_REPORT_SQL}) GROUP BY family")
+
+
 def _sweep(spark: SparkSession, sf_dir: str) -> DataFrame:
     """How recall, candidates and cost move with the width of keys and the number of half-keys, beside the recall that theory gives a pair at the radius."""
     q, p = parts(spark, sf_dir, "digits")
@@ -328,17 +361,40 @@ def _variants(spark: SparkSession, sf_dir: str) -> DataFrame:
 add("variant_comparison", _variants)
 
 
+#: Widths and numbers of half-keys that are searched.
+CHOICE = ((4, 6, 8), (6, 10, 16))
+
+
 def _choice(spark: SparkSession, sf_dir: str) -> DataFrame:
     q, p = parts(spark, sf_dir, "user_series")
     rows = None
     for name in COMPARED:
         base = compared("user_series", name, scheme="pairing")
-        best = tuning.grid_search(q, p, base, base.radius, (4, 6, 8), (6, 10, 16)).select(F.lit(name).alias("family"), "k", "m", "recall", "candidates", "hash_ops", "filter_ops")
+        best = tuning.grid_search(q, p, base, base.radius, *CHOICE).select(F.lit(name).alias("family"), "k", "m", *[F.round(c, 6).alias(c) for c in ("recall", "candidates", "hash_ops", "filter_ops")])
         rows = best if rows is None else rows.unionAll(best)
     return rows
 
 
-add("grid_search_choice", _choice)
+def _choice_sql() -> str:
+    s, dim, each = duck.SPLITS["user_series"], WORKLOADS["user_series"][1], []
+    for name in COMPARED:
+        base = compared("user_series", name, scheme="pairing")
+        top = base.with_(k=max(CHOICE[0]), m=max(CHOICE[1]))
+        half = top.width
+        ops = ", ".join(f"({k}, {m}, {theory.hash_ops(top.with_(k=k, m=m))!r}::DOUBLE)" for k in CHOICE[0] for m in CHOICE[1])
+        each.append(
+            f"""SELECT * FROM (WITH {duck.codes_cte('user_series', top)}, x AS (SELECT q.id AS qid, {duck.DIST} <= {base.radius!r} AS near, a.codes AS a, b.codes AS b
+            FROM (SELECT * FROM v WHERE {s}) q JOIN codes a ON a.id = q.id CROSS JOIN (SELECT * FROM v WHERE NOT ({s})) p JOIN codes b ON b.id = p.id), g(k, m, h) AS (VALUES {ops}),
+            y AS (SELECT qid, near, k, m, h, len(list_filter(range(0, m), lambda e: a[e * {half} + 1:e * {half} + k // 2] = b[e * {half} + 1:e * {half} + k // 2])) >= 2 AS hit FROM x, g),
+            z AS (SELECT k, m, h, qid, count(*) FILTER (near) AS t, count(*) FILTER (near AND hit) AS f, count(*) FILTER (hit) AS c FROM y GROUP BY ALL),
+            r AS (SELECT k, m, h, avg(CASE WHEN t > 0 THEN f / t END) AS recall, avg(c) AS candidates FROM z GROUP BY k, m, h)
+            SELECT '{name}' AS family, k::INTEGER AS k, m::INTEGER AS m, round(recall, 6) AS recall, round(candidates, 6) AS candidates, round(h, 6) AS hash_ops, round(candidates * {dim}, 6) AS filter_ops
+            FROM r WHERE recall >= 0.9 ORDER BY h + candidates * {dim}, k, m LIMIT 1)"""
+        )
+    return " UNION ALL ".join(each)
+
+
+add("grid_search_choice", _choice, _choice_sql())
 
 
 #: The compared workloads: vectors as given, four kinds of series, n-gram counts of whole texts.

@@ -22,9 +22,9 @@ USER_HOUR = f"""SELECT user_id AS id, floor((epoch(ts) - epoch(TIMESTAMP '2024-0
   AND user_id IN (SELECT user_id FROM events WHERE ts IS NOT NULL GROUP BY user_id ORDER BY count(*) DESC, user_id LIMIT {TOP_KEYS}) GROUP BY ALL"""
 _GRAMS = """
   SELECT id, list(least(coalesce(n, 0), 255)::DOUBLE ORDER BY cell) AS vec
-  FROM (SELECT doc_id AS id FROM documents {rows}) CROSS JOIN range({dim}) r(cell)
-  LEFT JOIN (SELECT doc_id AS id, ('0x' || substr(md5(substr(t, i, {size})), 1, 8))::BIGINT % {dim} AS cell, count(*) AS n
-    FROM (SELECT doc_id, t, unnest(range(1, length(t) - {size} + 2)) AS i FROM (SELECT doc_id, lower(coalesce(text, '')) AS t FROM documents {rows})) GROUP BY ALL) USING (id, cell)
+  FROM (SELECT {key} AS id FROM {table} {rows}) CROSS JOIN range({dim}) r(cell)
+  LEFT JOIN (SELECT {key} AS id, ('0x' || substr(md5(substr(t, i, {size})), 1, 8))::BIGINT % {dim} AS cell, count(*) AS n
+    FROM (SELECT {key}, t, unnest(range(1, length(t) - {size} + 2)) AS i FROM (SELECT {key}, lower(coalesce(text, '')) AS t FROM {table} {rows})) GROUP BY ALL) USING (id, cell)
   GROUP BY id
 """
 VECTORS = {
@@ -32,10 +32,12 @@ VECTORS = {
     "user_series": _SERIES.format(counts=USER_DAY, last=USER_DAYS - 1, length=USER_DAYS),
     "user_hours": _SERIES.format(counts=USER_HOUR, last=USER_HOURS - 1, length=USER_HOURS),
     "part_series": _SERIES.format(counts=PART_MONTH, last=PART_MONTHS - 1, length=PART_MONTHS),
-    "digits": _GRAMS.format(dim=784, size=3, rows=""),
-    "proteins": _GRAMS.format(dim=5408, size=4, rows="WHERE doc_id IN (SELECT doc_id FROM labels)"),
+    "digits": _GRAMS.format(table="documents", key="doc_id", dim=784, size=3, rows=""),
+    "proteins": _GRAMS.format(table="documents", key="doc_id", dim=5408, size=4, rows="WHERE doc_id IN (SELECT doc_id FROM labels)"),
 }
-SPLITS = {name: w[3] for name, w in WORKLOADS.items()} | {"proteins": "('0x' || substr(md5(id::VARCHAR), 1, 8))::BIGINT % 100 < 12"}
+#: Two tables in one: passages have negative ids and are the queries.
+VECTORS["linkage"] = f"SELECT id, vec FROM ({VECTORS['digits']}) UNION ALL SELECT -1 - id, vec FROM ({_GRAMS.format(table='benchmark', key='item_id', dim=784, size=3, rows='')})"
+SPLITS = {name: w[3] for name, w in WORKLOADS.items()} | {"proteins": "('0x' || substr(md5(id::VARCHAR), 1, 8))::BIGINT % 100 < 12", "linkage": "id < 0"}
 DIST = "sqrt(list_sum(list_transform(list_zip(q.vec, p.vec), lambda z: (z[1] - z[2]) * (z[1] - z[2]))))"
 
 

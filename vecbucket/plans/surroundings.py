@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from vecbucket.functions import randomness as rnd
 from vecbucket.functions import sql as fsql
 from vecbucket.operators import apps, index, metrics, search
 from vecbucket.operators.encode import encode
@@ -57,6 +58,12 @@ def _(spark, sf_dir):
     return padded.select("id", F.size("vec").alias("dim"), (F.round(F.pow(norm(F.col("vec")), 2), 6) + 0.0).alias("energy"))
 
 
+@add("clip_counts", f"SELECT id, slot, least(n, 3)::BIGINT AS n FROM ({duck.PART_MONTH})")
+def _(spark, sf_dir):
+    """Counts with all beyond 3 as 3, as bytes clip them at 255."""
+    return workloads.part_month_counts(table(spark, sf_dir, "lineitem")).select("id", F.col("slot").cast("long").alias("slot"), F.least("n", F.lit(3)).cast("long").alias("n"))
+
+
 @add("scale_vectors", f"WITH {_V} SELECT id, round(sqrt(list_dot_product(vec, vec)) / {_R!r}, 6) AS norm FROM v")
 def _(spark, sf_dir):
     return vectors(spark, sf_dir, "image").select("id", F.round(norm(scale_to_radius(F.col("vec"), _R)), 6).alias("norm"))
@@ -120,7 +127,12 @@ def _(spark, sf_dir):
     return files.densify(sparse, "indices", "values", 8).select("id", F.round(F.aggregate("vec", F.lit(0.0), lambda a, x: a + x), 4).alias("total"))
 
 
-@add("params_source")
+def _params_sql() -> str:
+    made = (("signs", rnd.random_signs), ("diagonal", rnd.gaussian_diagonal), ("permutation", rnd.random_permutation))
+    return f"SELECT object, position::INTEGER AS position, value FROM (VALUES {', '.join(f"('{n}', {i}, {float(x)!r}::DOUBLE)" for n, make in made for i, x in enumerate(make(7, 64)))}) AS t(object, position, value)"
+
+
+@add("params_source", _params_sql())
 def _(spark, sf_dir):
     from vecbucket.sources.params_source import RandomObjects
 
@@ -144,25 +156,39 @@ def _(spark, sf_dir):
 
 
 # joins
-@add("range_join_norm", f"WITH v AS MATERIALIZED ({duck.VECTORS['part_series']}), n AS (SELECT id, sqrt(list_dot_product(vec, vec)) AS norm FROM v), g AS (SELECT l_partkey AS id, sum(l_quantity) AS s FROM lineitem GROUP BY 1) SELECT a.id AS id_a, b.id AS id_b FROM g a JOIN g b ON a.id < b.id AND abs(a.s - b.s) <= 1.5")
-def _(spark, sf_dir):
-    """Keys whose totals differ by at most 1.5: cells of that width are joined with themselves and the next, then compared."""
-    g = table(spark, sf_dir, "lineitem").groupBy(F.col("l_partkey").alias("id")).agg(F.sum("l_quantity").alias("s"))
-    return grid_range_join(g, "s", 1.5)
+def cell_join(left: DataFrame, right: DataFrame, value: str, width: float) -> DataFrame:
+    """(qid, id) whose values are at most `width` apart: an equi-join of cells of that width with themselves and their neighbours, not a
+    comparison of all pairs. left: (qid, value), right: (id, value)."""
+    cell = F.floor(F.col(value) / width)
+    a = left.select("qid", F.col(value).alias("a"), F.explode(F.array(cell - 1, cell, cell + 1)).alias("cell"))
+    b = right.select("id", F.col(value).alias("b"), cell.alias("cell"))
+    return a.join(b, "cell").where(F.abs(F.col("a") - F.col("b")) <= width).select("qid", "id")
 
 
-def grid_range_join(df: DataFrame, value: str, width: float) -> DataFrame:
-    """(id_a, id_b), id_a < id_b, with values at most `width` apart: an equi-join of cells, not a comparison of all pairs."""
-    cell = F.floor(F.col(value) / width)
-    a = df.select(F.col("id").alias("id_a"), F.col(value).alias("a"), F.explode(F.array(cell - 1, cell, cell + 1)).alias("cell"))
-    b = df.select(F.col("id").alias("id_b"), F.col(value).alias("b"), cell.alias("cell"))
-    return a.join(b, "cell").where((F.col("id_a") < F.col("id_b")) & (F.abs(F.col("a") - F.col("b")) <= width)).select("id_a", "id_b")
+_RD = WORKLOADS["digits"][2]
 
 
-@add("grid_range_join", f"WITH {_V}, x AS (SELECT id, list_sum(vec) AS s FROM v) SELECT a.id AS id_a, b.id AS id_b FROM x a JOIN x b ON a.id < b.id AND abs(a.s - b.s) <= 0.05")
+@add("range_join_norm", f"WITH v AS MATERIALIZED ({duck.VECTORS['digits']}), {duck.truth_cte('digits', _RD)} SELECT qid, id, round(dist, 4) AS dist FROM truth")
 def _(spark, sf_dir):
-    """One projection as a filter for distance: |a.x - a.y| <= R |a|."""
-    return grid_range_join(vectors(spark, sf_dir, "image").select("id", F.aggregate("vec", F.lit(0.0), lambda s, x: s + x).alias("s")), "s", 0.05)
+    """Exact search by a range join of norms: vectors within R have norms at most R apart, so only such pairs are measured."""
+    q, p = parts(spark, sf_dir, "digits")
+    left, right = q.select("qid", norm(F.col("qvec")).alias("norm")), p.select("id", norm(F.col("vec")).alias("norm"))
+    return shown(search.verify(cell_join(left, right, "norm", _RD * (1 + 1e-9)), q, p, _RD))
+
+
+@add(
+    "grid_range_join",
+    f"WITH v AS MATERIALIZED ({duck.VECTORS['digits']}), d AS (SELECT q.id AS qid, abs(list_sum(q.vec) - list_sum(p.vec)) <= {28 * _RD!r} AS pass, {duck.DIST} <= {_RD!r} AS near "
+    f"FROM (SELECT * FROM v WHERE {duck.SPLITS['digits']}) q CROSS JOIN (SELECT * FROM v WHERE NOT ({duck.SPLITS['digits']})) p) "
+    "SELECT qid, count(*) FILTER (pass) AS passed, count(*) FILTER (near) AS near FROM d GROUP BY qid HAVING count(*) FILTER (pass) > 0",
+)
+def _(spark, sf_dir):
+    """One projection as a filter for distance: |a.x - a.y| <= R |a|, here a = (1, ..., 1) with |a| = 28. Queries with the number of points
+    that pass it and of those within R; the SQL counts the latter among all points."""
+    q, p = parts(spark, sf_dir, "digits")
+    total = lambda vec: F.aggregate(vec, F.lit(0.0), lambda s, x: s + x).alias("s")
+    passed = cell_join(q.select("qid", total("qvec")), p.select("id", total("vec")), "s", 28 * _RD)
+    return search.verify(passed, q, p, None).groupBy("qid").agg(F.count("*").alias("passed"), F.count_if(F.col("dist") <= _RD).alias("near"))
 
 
 @add("asof_snapshot", "SELECT e.event_id, max_by(c.event_id, (c.ts, c.event_id)) AS click_id FROM events e LEFT JOIN events c ON c.user_id = e.user_id AND c.event_type = 'click' AND c.ts <= e.ts WHERE e.event_type = 'error' GROUP BY e.event_id")
@@ -275,7 +301,7 @@ def _(spark, sf_dir):
 _LINK = params_for("digits", "double_hadamard", k=4, tables=8).with_(radius=60.0)
 
 
-@add("link_benchmark_documents")
+@add("link_benchmark_documents", f"WITH {duck.search_cte('linkage', _LINK, 60.0)} SELECT -1 - qid AS qid, id, round(dist, 4) AS dist FROM found")
 def _(spark, sf_dir):
     """Record linkage of two tables: benchmark passages and documents as vectors of the same counts."""
     passages = workloads.ngram_counts(table(spark, sf_dir, "benchmark"), 3, 784, "item_id").select(F.col("id").alias("qid"), F.col("vec").alias("qvec"))
@@ -368,23 +394,6 @@ def _(spark, sf_dir):
     return t.agg(F.percentile_approx("dist", [0.25, 0.5, 0.75], 1000).alias("approx"), F.kll_sketch_get_quantile_double(F.kll_sketch_agg_double("dist"), F.lit(0.5)).alias("kll_median"))
 
 
-
-
-def _grouped(kind: str):
-    def run(spark, sf_dir):
-        e = table(spark, sf_dir, "events").select("event_type", (F.col("user_id") % 3).alias("shard"), "value")
-        if kind == "sets":
-            e.createOrReplaceTempView("vb_report")
-            return spark.sql("SELECT event_type, shard, count(*) AS n FROM vb_report GROUP BY GROUPING SETS ((event_type), (shard), ())")
-        return getattr(e, kind)("event_type", "shard").agg(F.count("*").alias("n"))
-
-    return run
-
-
-for _kind, _clause in (("cube", "CUBE (event_type, shard)"), ("rollup", "ROLLUP (event_type, shard)"), ("sets", "GROUPING SETS ((event_type), (shard), ())")):
-    add(f"report_{_kind}", f"SELECT event_type, shard, count(*) AS n FROM (SELECT event_type, user_id % 3 AS shard FROM events) GROUP BY {_clause}")(_grouped(_kind))
-
-
 @add("recall_conditional", f"WITH {duck.search_cte('image', _DOUBLE, _R)}, {duck.truth_cte('image', _R)} SELECT count(*) FILTER (f.id IS NOT NULL) AS found, count(*) FILTER (f.id IS NULL) AS missed FROM truth t LEFT JOIN found f ON t.qid = f.qid AND t.id = f.id")
 def _(spark, sf_dir):
     q, p, t = truth(spark, sf_dir)
@@ -392,12 +401,6 @@ def _(spark, sf_dir):
     return hit.agg(F.count_if(F.col("hit").isNotNull()).alias("found"), F.count_if(F.col("hit").isNull()).alias("missed"))
 
 
-@add("report_pivot", "SELECT user_id, count(*) FILTER (event_type = 'click') AS click, count(*) FILTER (event_type = 'view') AS view FROM events GROUP BY user_id")
-def _(spark, sf_dir):
-    e = table(spark, sf_dir, "events").groupBy("user_id").pivot("event_type", ["click", "view"]).agg(F.count(F.lit(1)))
-    return e.select("user_id", F.coalesce("click", F.lit(0)).alias("click"), F.coalesce("view", F.lit(0)).alias("view"))
-
-
 @add("udaf_mean_vector", f"WITH {_V}, x AS (SELECT label, i, avg(vec[i]) AS m FROM v JOIN embeddings e ON e.vec_id = v.id, range(1, 65) r(i) GROUP BY ALL) SELECT label, round(sum(m), 5) + 0.0 AS total FROM x GROUP BY label")
 def _(spark, sf_dir):
     e = table(spark, sf_dir, "embeddings").select("label", F.col("embedding").cast("array<double>").alias("vec"))
@@ -406,11 +409,11 @@ def _(spark, sf_dir):
 
 
 # windows and top-k
-@add("distance_deciles", f"WITH {_TRUTH} SELECT qid, id, ntile(10) OVER w AS decile, rank() OVER w AS rank, dense_rank() OVER w AS dense FROM truth WINDOW w AS (PARTITION BY qid ORDER BY dist, id)")
+@add("distance_deciles", f"WITH {_TRUTH} SELECT qid, id, ntile(10) OVER w AS decile, rank() OVER w AS rank, dense_rank() OVER w AS dense, round(percent_rank() OVER w, 6) AS percent FROM truth WINDOW w AS (PARTITION BY qid ORDER BY dist, id)")
 def _(spark, sf_dir):
     q, p, t = truth(spark, sf_dir)
     w = Window.partitionBy("qid").orderBy("dist", "id")
-    return t.select("qid", "id", F.ntile(10).over(w).cast("long").alias("decile"), F.rank().over(w).cast("long").alias("rank"), F.dense_rank().over(w).cast("long").alias("dense"))
+    return t.select("qid", "id", F.ntile(10).over(w).cast("long").alias("decile"), F.rank().over(w).cast("long").alias("rank"), F.dense_rank().over(w).cast("long").alias("dense"), F.round(F.percent_rank().over(w), 6).alias("percent"))
 
 
 @add("radius_gaps", f"WITH {_TRUTH} SELECT qid, id, round(lead(dist) OVER w - dist, 4) AS gap, round(dist - first_value(dist) OVER w, 4) AS beyond FROM truth WINDOW w AS (PARTITION BY qid ORDER BY dist, id)")
@@ -495,6 +498,13 @@ def _(spark, sf_dir):
     return table(spark, sf_dir, "events").select("event_id", (F.get_json_object("props", "$.k").cast("long") % 4).alias("k"))
 
 
+@add("event_props_variant", """SELECT event_id, (props->>'$.k')::BIGINT AS k, '{"event_id":' || event_id || ',"k":' || (props->>'$.k') || '}' AS json FROM events WHERE props->>'$.k' IS NOT NULL""")
+def _(spark, sf_dir):
+    k = F.try_variant_get(F.try_parse_json("props"), "$.k", "long").alias("k")
+    e = table(spark, sf_dir, "events").select("event_id", k).where("k IS NOT NULL")
+    return e.select("event_id", "k", F.to_json(F.struct("event_id", "k")).alias("json"))
+
+
 @add("sign_bits_packed", f"WITH {duck.codes_cte('image', params_for('image', 'sign_double_hadamard', tables=4))} SELECT id, list_sum(list_transform(codes, lambda c, i: c::BIGINT << (i - 1)))::BIGINT AS bits FROM codes")
 def _(spark, sf_dir):
     coded = encode(vectors(spark, sf_dir, "image"), params_for("image", "sign_double_hadamard", tables=4))

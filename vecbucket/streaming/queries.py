@@ -88,7 +88,7 @@ def _(spark, sf_dir):
     return drain(out, "complete", "session").select("user_id", F.col("session_window.start").cast("timestamp_ntz").alias("first_ts"), "n")
 
 
-@add("stream_late_rows")
+@add("stream_late_rows", "SELECT date_trunc('day', ts)::TIMESTAMP AS day, count(*) AS n FROM events WHERE ts >= TIMESTAMP '2024-01-20' AND date_trunc('day', ts) + INTERVAL 1 DAY <= (SELECT max(ts) FROM events) - INTERVAL 1 DAY GROUP BY ALL")
 def _(spark, sf_dir):
     """Rows older than the watermark are dropped: a batch brings the first days after the last days were seen. The watermark for
     late rows is the one that the batch before started with, hence two batches of last days first."""
@@ -101,9 +101,9 @@ def _(spark, sf_dir):
     return drain(out, "append", "late").select(F.col("window.start").cast("timestamp_ntz").alias("day"), "n")
 
 
-@add("stream_drop_repeats")
+@add("stream_drop_repeats", "SELECT DISTINCT user_id, event_type FROM events")
 def _(spark, sf_dir):
-    """The first event of a user and kind within the watermark's reach."""
+    """The first event of a user and kind within the watermark's reach, which is all of a batch; the given tables are one batch, as the SQL assumes."""
     events = timed(source(spark, sf_dir, "events", EVENTS), "2 days")
     return drain(events.dropDuplicatesWithinWatermark(["user_id", "event_type"]).select("user_id", "event_type", "event_id"), "append", "repeats").select("user_id", "event_type")
 
