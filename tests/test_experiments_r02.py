@@ -80,3 +80,14 @@ def test_ngram_counts_of_odd_texts(spark, size, dim):
         for gram, n in Counter(low[a : a + size] for a in range(len(low) - size + 1)).items():
             want[int(hashlib.md5(gram.encode()).hexdigest()[:8], 16) % dim] += n
         assert np.array_equal(got[i], np.minimum(want, 255))
+
+
+def test_variants_are_searched_by_the_same_queries(spark, monkeypatch):
+    asked = []
+    monkeypatch.setattr(analysis, "VARIANTS", {n: analysis.VARIANTS[n] for n in ("dense", "double_four_rotations")})
+    monkeypatch.setattr(experiments, "theory_pairs", lambda base, ks=(): [(4, 6)])
+    monkeypatch.setattr(experiments, "calibrate", lambda q, p, *a: asked.append((q, p)) or {10: 20.0})
+    rows = analysis.CATALOG["variant_comparison"][0](spark, SMALL).collect()
+    assert {r.family for r in rows} == {"dense", "double_four_rotations"}
+    q, p = asked[0]
+    assert {r.qid % 100 for r in q.collect()} == {0} and p.count() == workloads.digits(spark, SMALL).count()
