@@ -10,7 +10,7 @@ from conftest import SMALL
 from vecbucket.functions import families
 from vecbucket.operators import search
 from vecbucket.plans import analysis, experiments
-from vecbucket.plans.methods import COMPARED, compared
+from vecbucket.plans.methods import COMPARED, compared, parts
 from vecbucket.sources import workloads
 
 SF = "/root/testdata/sf0.01"
@@ -91,3 +91,35 @@ def test_variants_are_searched_by_the_same_queries(spark, monkeypatch):
     assert {r.family for r in rows} == {"dense", "double_four_rotations"}
     q, p = asked[0]
     assert {r.qid % 100 for r in q.collect()} == {0} and p.count() == workloads.digits(spark, SMALL).count()
+
+
+def test_timing_takes_queries_in_blocks_and_points_in_shards(spark, monkeypatch):
+    """More queries than one broadcast holds raised an error, and a partition was one shard however large."""
+    q, p = (side.persist() for side in parts(spark, SMALL, "image"))
+    params = compared("image", "double", scheme="pairing", k=8, m=6)
+    monkeypatch.setattr(search, "BROADCAST_BYTES", 20 * 8 * 64)
+    monkeypatch.setattr(experiments, "SHARD_BYTES", 100 * 8 * 64)
+    times = experiments.time_schemes(q, p.repartition(2), [params], 1).collect()
+    blocks = {t.block for t in times}
+    assert len(blocks) > 1 and max(t.points for t in times) <= 100
+    assert sum(t.points for t in times) == len(blocks) * p.count()
+    assert sum(t.candidates for t in times) == search.broadcast_scan(q, p, params, None).count()
+
+
+def test_pieces_of_long_vectors_are_bounded(monkeypatch):
+    import pyarrow as pa
+
+    monkeypatch.setattr(experiments, "TILE_BYTES", 10 * 8 * 64)
+    x = np.arange(35.0 * 64).reshape(35, 64)
+    batch = pa.record_batch([pa.array(range(35)), pa.array(list(x))], ["id", "vec"])
+    pieces = list(experiments._named_tiles([batch], 1))
+    assert [len(t) for _, t in pieces] == [10, 10, 10, 5] and np.array_equal(np.concatenate([t for _, t in pieces]), x)
+    assert [i for ids, _ in pieces for i in ids.to_pylist()] == list(range(35))
+
+
+def test_report_is_searched_by_the_hundredths(spark, monkeypatch):
+    asked = {}
+    monkeypatch.setattr(experiments, "compare", lambda q, p, workload, *a: asked.update({workload: (q, p)}) or spark.createDataFrame([(workload,)], "workload string"))
+    assert {r.workload for r in analysis.report(spark, SMALL, ("image", "proteins"), (10,)).collect()} == {"image", "proteins"}
+    for workload, (q, p) in asked.items():
+        assert p.count() == analysis.vectors(spark, SMALL, workload).count() and {r.qid % 100 for r in q.collect()} <= {0}
