@@ -123,3 +123,13 @@ def test_report_is_searched_by_the_hundredths(spark, monkeypatch):
     assert {r.workload for r in analysis.report(spark, SMALL, ("image", "proteins"), (10,)).collect()} == {"image", "proteins"}
     for workload, (q, p) in asked.items():
         assert p.count() == analysis.vectors(spark, SMALL, workload).count() and {r.qid % 100 for r in q.collect()} <= {0}
+
+
+def test_whole_searches_are_timed_with_the_hundredths(spark, monkeypatch):
+    asked = []
+    base = {"workload": "image", "family": "dense", "target": 10, "k": 8, "m": 6, "radius": 1.2, "recall": 0.9}
+    monkeypatch.setattr(analysis, "report", lambda *a: spark.createDataFrame([base]))
+    monkeypatch.setattr(search, "broadcast_scan", lambda q, p, *a: asked.append((q, p)) or q)
+    assert [r.family for r in analysis.timed(spark, SMALL, ("image",)).collect()] == ["dense"]
+    assert len(asked) == 3 and {r.qid % 100 for r in asked[0][0].collect()} == {0}
+    assert asked[0][1].count() == analysis.vectors(spark, SMALL, "image").count()
